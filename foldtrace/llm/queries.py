@@ -9,6 +9,8 @@ from pyspark.sql import functions as F
 
 from .chat import flatten_parts, format_chats, read_back, text_parts
 from .common import table
+from .lines import drop_boilerplate
+from .rules import apply_rules
 from .sharding import assign_shards
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -61,3 +63,35 @@ SELECT conv_id, count(*) AS n_turns,
   CAST(sum(n) AS BIGINT) AS formatted_chars
 FROM e GROUP BY conv_id
 """
+
+
+@query
+def op3_drop_boilerplate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All documents without the lines that more than a twentieth of their source's documents hold."""
+    return drop_boilerplate(table(spark, sf_dir, "documents")).select(
+        "doc_id", F.col("n_lines").cast("long"), F.col("n_dropped").cast("long"), F.sha2("text", 256).alias("text_sha256")
+    )
+
+
+ORACLES["op3_drop_boilerplate"] = """
+WITH d AS (SELECT doc_id, coalesce(source, '') AS host, text, row_number() OVER () AS r FROM documents),
+l AS (SELECT r, host, unnest(string_split(text, chr(10))) AS line, generate_subscripts(string_split(text, chr(10)), 1) AS k FROM d),
+c AS (SELECT host, trim(line) AS line, count(DISTINCT r) AS n FROM l WHERE trim(line) <> '' GROUP BY ALL),
+b AS (SELECT c.host, line FROM c JOIN (SELECT host, count(*) AS pages FROM d GROUP BY host) USING (host) WHERE n >= 5 AND n > 0.05 * pages),
+m AS (SELECT l.*, b.line IS NOT NULL AS gone FROM l LEFT JOIN b ON l.host = b.host AND trim(l.line) = b.line),
+g AS (SELECT r, count(*) AS n_lines, count(*) FILTER (gone) AS n_gone,
+        string_agg(line, chr(10) ORDER BY k) FILTER (NOT gone) AS kept,
+        sum(length(regexp_replace(line, '\\s', '', 'g'))) AS solid,
+        coalesce(sum(length(regexp_replace(line, '\\s', '', 'g'))) FILTER (NOT gone), 0) AS solid_kept FROM m GROUP BY r)
+SELECT doc_id, coalesce(n_lines, 0) AS n_lines,
+  CASE WHEN text IS NULL OR n_gone = 0 OR solid_kept < 0.5 * solid THEN 0 ELSE n_gone END AS n_dropped,
+  sha256(CASE WHEN n_gone = 0 OR solid_kept < 0.5 * solid THEN text ELSE coalesce(kept, '') END) AS text_sha256
+FROM d LEFT JOIN g USING (r)
+"""
+
+
+@query
+def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Statistics of all documents and the verdict of the base rules and of the learned list."""
+    out = apply_rules(table(spark, sf_dir, "documents").select("doc_id", "text"), table(spark, sf_dir, "labels"))
+    return out.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "rule")
