@@ -27,36 +27,55 @@ SPACE, SYMBOLS = r"[\x20\x09-\x0D]+", "#*$%&|<>"
 def base_stats(docs: DataFrame, text_col: str = "text") -> DataFrame:
     """Adds n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words and further counts that rules may use."""
     text = filled(text_col)
-    words = F.filter(F.split(text, SPACE), lambda w: w != "")
-    df = docs.withColumn("_w", words).withColumn("n_words", F.size("_w").cast("long"))
     solid = F.translate(text, " \t\n\x0b\f\r", "")
     lines = F.filter(F.split(text, "\n"), lambda x: F.translate(x, " \t\n\x0b\f\r", "") != "")
-    df = (
-        df.withColumn("word_chars", F.char_length(solid).cast("long"))
-        .withColumn("n_symbols", (F.char_length(text) - F.char_length(F.translate(text, SYMBOLS, ""))).cast("long"))
-        .withColumn("n_upper", (F.char_length(text) - F.char_length(F.regexp_replace(text, r"\p{Lu}", ""))).cast("long"))
-        .withColumn("n_digits", (F.char_length(text) - F.char_length(F.translate(text, "0123456789", ""))).cast("long"))
-        .withColumn("n_marks", (F.char_length(text) - F.char_length(F.translate(text, ".,;:!?", ""))).cast("long"))
-        .withColumn("_l", lines)
-        .withColumn("n_lines", F.size("_l").cast("long"))
-        .withColumn("n_dup_lines", (F.size("_l") - F.size(F.array_distinct("_l"))).cast("long"))
-        .withColumn("n_kinds", F.size(F.array_distinct("_w")).cast("long"))
+    counted = _let(
+        F.filter(F.split(text, SPACE), lambda w: w != ""),
+        lambda w: F.struct(F.size(w).alias("words"), F.size(F.array_distinct(w)).alias("kinds"), _repeated(w).alias("repeated")),
     )
-    # windows of three words as 64-bit keys; those that come twice mark their words
-    starts = F.when(F.col("n_words") >= 3, F.sequence(F.lit(0), (F.col("n_words") - 3).cast("int"))).otherwise(F.array().cast("array<int>"))
-    keys = F.transform(starts, lambda i: F.xxhash64(F.get("_w", i), F.get("_w", i + 1), F.get("_w", i + 2)))
-    df = df.withColumn("_k", keys).withColumn("_some", F.size(F.array_distinct("_k")) < F.size("_k"))
-    paired = F.array_sort(F.arrays_zip(F.col("_k").alias("k"), starts.alias("i")))
-    df = df.withColumn("_s", F.when(F.col("_some"), paired))
-    twice = F.filter(
-        F.transform(
-            "_s",
-            lambda x, n: F.when((x["k"] == F.get("_s", n - 1)["k"]) | (x["k"] == F.get("_s", n + 1)["k"]), x["i"]),
-        ),
-        lambda i: i.isNotNull(),
+    lined = _let(lines, lambda x: F.struct(F.size(x).alias("lines"), F.size(F.array_distinct(x)).alias("kinds")))
+    less = lambda cut: (F.char_length(text) - F.char_length(cut)).cast("long")
+    df = docs.withColumn("_w", counted).withColumn("_l", lined)
+    return df.withColumns(
+        {
+            "n_words": F.col("_w.words").cast("long"),
+            "word_chars": F.char_length(solid).cast("long"),
+            "n_symbols": less(F.translate(text, SYMBOLS, "")),
+            "n_dup_lines": (F.col("_l.lines") - F.col("_l.kinds")).cast("long"),
+            "n_repeat_words": F.col("_w.repeated").cast("long"),
+            "n_upper": less(F.regexp_replace(text, r"\p{Lu}", "")),
+            "n_digits": less(F.translate(text, "0123456789", "")),
+            "n_marks": less(F.translate(text, ".,;:!?", "")),
+            "n_lines": F.col("_l.lines").cast("long"),
+            "n_kinds": F.col("_w.kinds").cast("long"),
+        }
+    ).drop("_w", "_l")
+
+
+def _let(value: Column, body) -> Column:
+    """body(value) with the value computed once, wherever the optimizer moves the expression."""
+    return F.get(F.transform(F.array(value), body), 0)
+
+
+def _repeated(words: Column) -> Column:
+    """How many words lie in windows of three words that come twice or more; windows are 64-bit keys."""
+    last = F.size(words) - 3
+    starts = F.sequence(F.lit(0), F.greatest(last, F.lit(0)))
+    keys = F.transform(starts, lambda i: F.xxhash64(F.get(words, i), F.get(words, i + 1), F.get(words, i + 2)))
+
+    def marked(order: Column) -> Column:
+        same = lambda x, n: (x["k"] == F.get(order, n - 1)["k"]) | (x["k"] == F.get(order, n + 1)["k"])
+        twice = F.filter(order, lambda x, n: F.coalesce(same(x, n), F.lit(False)))
+        return F.size(F.array_distinct(F.flatten(F.transform(twice, lambda x: F.array(x["i"], x["i"] + 1, x["i"] + 2)))))
+
+    found = _let(
+        keys,
+        lambda k: F.when(
+            F.size(F.array_distinct(k)) < F.size(k),
+            _let(F.sort_array(F.transform(k, lambda x, i: F.struct(x.alias("k"), i.alias("i")))), marked),
+        ).otherwise(0),
     )
-    covered = F.size(F.array_distinct(F.flatten(F.transform(twice, lambda i: F.array(i, i + 1, i + 2)))))
-    return df.withColumn("n_repeat_words", F.when(F.col("_some"), covered).otherwise(0).cast("long")).drop("_w", "_l", "_k", "_s", "_some")
+    return F.when(last >= 1, found).otherwise(0)
 
 
 def base_failed() -> Column:
@@ -169,11 +188,10 @@ def learn_from(stats: DataFrame, labels: DataFrame, id_col: str = "doc_id", labe
     cols = ratios()
     found = (
         stats.join(F.broadcast(wanted), id_col)  # at most max_rows rows
-        .filter(~base_failed())
-        .select("_h", F.col(id_col).alias("_id"), (F.col("_good") == 0).alias("_bad"), *[c.alias(f) for f, c in cols.items()])
+        .select("_h", F.col(id_col).alias("_id"), base_failed().alias("_failed"), (F.col("_good") == 0).alias("_bad"), *[c.alias(f) for f, c in cols.items()])
         .collect()
     )
-    rows = [({f: r[f] for f in cols}, r["_bad"]) for r in sorted(found, key=lambda r: (r["_h"], r["_id"], r["_bad"], r["mean_word"]))]
+    rows = [({f: r[f] for f in cols}, r["_bad"]) for r in sorted(found, key=lambda r: (r["_h"], r["_id"], r["_bad"], r["mean_word"])) if not r["_failed"]]
     return learn(rows, list(cols), **how)
 
 
