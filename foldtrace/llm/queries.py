@@ -9,7 +9,9 @@ from pyspark.sql import functions as F
 
 from .chat import flatten_parts, format_chats, read_back, text_parts
 from .common import table
+from .decontam import find_hits
 from .lines import drop_boilerplate
+from .packing import pack
 from .rules import apply_rules
 from .sharding import assign_shards
 
@@ -95,3 +97,41 @@ def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Statistics of all documents and the verdict of the base rules and of the learned list."""
     out = apply_rules(table(spark, sf_dir, "documents").select("doc_id", "text"), table(spark, sf_dir, "labels"))
     return out.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "rule")
+
+
+@query
+def op7_benchmark_hits(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All documents against all benchmark items: words inside occurrences of ten-word windows."""
+    hits = find_hits(table(spark, sf_dir, "documents").select("doc_id", "text"), table(spark, sf_dir, "benchmark"))
+    n_hit = F.aggregate("hit_words", F.lit(0).cast("long"), lambda n, h: n + h["stop"] - h["start"])
+    return hits.select(
+        "doc_id",
+        "n_words",
+        n_hit.alias("n_hit"),
+        F.size("items").cast("long").alias("n_items"),
+        F.sha2(F.array_join(F.array_sort(F.transform("items", lambda i: i.cast("string"))), ","), 256).alias("items_sha256"),
+        (F.size("hit_words") > 0).alias("contaminated"),
+    )
+
+
+_NORM = "regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+')"
+ORACLES["op7_benchmark_hits"] = f"""
+WITH d AS (SELECT row_number() OVER () AS r, doc_id, {_NORM} AS w FROM documents),
+i AS (SELECT item_id, {_NORM} AS w FROM benchmark),
+iw AS (SELECT DISTINCT item_id, least(len(w), 10) AS m, unnest(list_transform(range(1, len(w) - least(len(w), 10) + 2), lambda k: array_to_string(w[k : k + least(len(w), 10) - 1], ' '))) AS g
+  FROM i WHERE len(w) > 0),
+m AS (SELECT DISTINCT m FROM iw),
+k AS (SELECT r, m, unnest(range(1, len(w) - m + 2)) AS k FROM d, m WHERE len(w) >= m),
+h AS (SELECT k.r, k.k, k.m, iw.item_id FROM k JOIN d USING (r) JOIN iw ON iw.m = k.m AND iw.g = array_to_string(d.w[k.k : k.k + k.m - 1], ' ')),
+p AS (SELECT r, count(DISTINCT pos) AS n FROM (SELECT r, unnest(range(k, k + m)) AS pos FROM h) GROUP BY r),
+t AS (SELECT r, count(*) AS n, string_agg(CAST(item_id AS VARCHAR), ',' ORDER BY CAST(item_id AS VARCHAR)) AS s FROM (SELECT DISTINCT r, item_id FROM h) GROUP BY r)
+SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, coalesce(p.n, 0) AS n_hit, coalesce(t.n, 0) AS n_items,
+  sha256(coalesce(t.s, '')) AS items_sha256, coalesce(p.n, 0) > 0 AS contaminated
+FROM d LEFT JOIN p USING (r) LEFT JOIN t USING (r)
+"""
+
+
+@query
+def op9_pack_sequences(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All documents, tokenised, in windows of 2048 tokens."""
+    return pack(table(spark, sf_dir, "documents"))
