@@ -12,6 +12,7 @@ from .common import table
 from .decontam import find_hits
 from .lines import drop_boilerplate
 from .packing import pack
+from .perplexity import classify
 from .rules import apply_rules
 from .sharding import assign_shards
 
@@ -135,3 +136,9 @@ FROM d LEFT JOIN p USING (r) LEFT JOIN t USING (r)
 def op9_pack_sequences(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All documents, tokenised, in windows of 2048 tokens."""
     return pack(table(spark, sf_dir, "documents"))
+
+
+@query
+def op8_perplexity_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Perplexity of all documents under the model of all trusted ones, and the verdict by language."""
+    return classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
