@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from .chat import flatten_parts, format_chats, read_back, text_parts
 from .common import table
 from .decontam import find_hits
+from .forest import link_near_duplicates
 from .lines import drop_boilerplate
 from .packing import pack
 from .perplexity import classify
@@ -142,3 +143,9 @@ def op9_pack_sequences(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op8_perplexity_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Perplexity of all documents under the model of all trusted ones, and the verdict by language."""
     return classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
+@query
+def op2_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All documents with the class of near copies that each is in: three-word shingles, similarity 0.85."""
+    return link_near_duplicates(table(spark, sf_dir, "documents"), words=3, percent=85)
