@@ -11,6 +11,7 @@ from .chat import flatten_parts, format_chats, read_back, text_parts
 from .common import table
 from .decontam import find_hits
 from .forest import link_near_duplicates
+from .html import extract
 from .lines import drop_boilerplate
 from .packing import pack
 from .perplexity import classify
@@ -149,3 +150,9 @@ def op8_perplexity_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op2_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All documents with the class of near copies that each is in: three-word shingles, similarity 0.85."""
     return link_near_duplicates(table(spark, sf_dir, "documents"), words=3, percent=85)
+
+
+@query
+def op1_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The main text of all pages, by the templates of their hosts."""
+    return extract(table(spark, sf_dir, "pages"))
