@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 import tempfile
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -32,3 +33,21 @@ def frozen(df: DataFrame) -> DataFrame:
 
 def partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
+
+
+def rows_with(docs: DataFrame, ids: DataFrame, block_ids: int = 2_000_000, max_blocks: int = 16) -> DataFrame:
+    """docs whose doc_id is in ids (unique doc_id), without a shuffle of texts: the ids are broadcast in ranges of
+    about block_ids each, one pass over that range of the documents for each. Beyond max_blocks ranges, a shuffle join."""
+    n = ids.count()
+    blocks = math.ceil(n / block_ids)
+    if blocks > max_blocks:
+        return docs.join(ids, "doc_id", "left_semi")
+    if blocks <= 1:
+        return docs.join(F.broadcast(ids), "doc_id", "left_semi")
+    edges = ids.agg(F.percentile_approx("doc_id", [k / blocks for k in range(1, blocks)], 10000).alias("q")).head()["q"]
+    out = None
+    for lo, hi in zip([None, *edges], [*edges, None], strict=True):
+        inside = (F.lit(True) if lo is None else F.col("doc_id") > lo) & (F.lit(True) if hi is None else F.col("doc_id") <= hi)
+        part = docs.filter(inside).join(F.broadcast(ids.filter(inside)), "doc_id", "left_semi")
+        out = part if out is None else out.unionByName(part)
+    return out

@@ -15,6 +15,7 @@ from .html import extract
 from .lines import drop_boilerplate
 from .packing import pack
 from .perplexity import classify
+from .repeats import remove_repeats
 from .rules import apply_rules
 from .sharding import assign_shards
 
@@ -156,3 +157,10 @@ def op2_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op1_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The main text of all pages, by the templates of their hosts."""
     return extract(table(spark, sf_dir, "pages"))
+
+
+@query
+def op4_remove_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All documents without the bytes of 400-byte strings that start at two places or more."""
+    out = remove_repeats(table(spark, sf_dir, "documents"))
+    return out.select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"))
