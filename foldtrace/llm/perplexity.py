@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import frozen
+from .common import frozen, rows_with
 
 CHUNK = 1 << 21
 
@@ -216,7 +216,8 @@ def classify(
     labels have doc_id, quality and, if at all, toxic."""
     toxic = F.coalesce(F.col("toxic"), F.lit(0)) if "toxic" in labels.columns else F.lit(0)
     marks = labels.filter(F.col("doc_id").isNotNull()).groupBy("doc_id").agg(F.min(F.when((F.col("quality") == 1) & (toxic == 0), 1).when(F.col("quality") == 0, 0).otherwise(2)).alias("mark"))
-    trusted = docs.join(marks.filter("mark = 1"), "doc_id", "left_semi").select("text")
+    marks = frozen(marks)
+    trusted = rows_with(docs.select("doc_id", "text"), marks.filter("mark = 1").select("doc_id")).select("text")
     model = train(trusted, order)
     lang = F.coalesce(F.col("lang"), F.lit(""))
     plain = docs.select("doc_id", lang.alias("lang"), "text")
