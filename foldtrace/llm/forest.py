@@ -127,12 +127,11 @@ def _stars(members: DataFrame, heads: DataFrame, percent: int) -> DataFrame:
 def confirm(pairs: DataFrame, texts: DataFrame, words: int, percent: int, group: int = 256) -> DataFrame:
     """pairs (a, b) and texts (doc_id, text) -> u, v: the pairs whose sets are similar enough."""
     spark = pairs.sparkSession
-    pairs = frozen(pairs.select("a", "b"))
-    groups = frozen(pairs.groupBy("b").agg(F.ceil(F.count("*") / group).cast("int").alias("parts")))
+    groups = pairs.groupBy("b").agg(F.ceil(F.count("*") / group).cast("int").alias("parts"))
     part = F.pmod(F.xxhash64("a"), F.col("parts")).cast("int")
     dealt = unplaced(pairs, "b").join(unplaced(groups, "b"), "b").select("a", "b", part.alias("part"))
     members = unplaced(dealt, "a").join(texts.withColumnRenamed("doc_id", "a"), "a").select("b", "part", "a", "text")
-    heads = groups.join(texts.withColumnRenamed("doc_id", "b"), "b").select("b", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), F.lit(None).cast("long").alias("a"), "text")
+    heads = unplaced(groups, "b").join(texts.withColumnRenamed("doc_id", "b"), "b").select("b", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), F.lit(None).cast("long").alias("a"), "text")
     ready = heads.unionByName(members).repartition(max(2, partitions(spark)), "b", "part").sortWithinPartitions("b", "part", F.col("a").asc_nulls_first())
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -189,71 +188,67 @@ def link_near_duplicates(
 
     near = exploded("near")
     near_regions = frozen(regions(near))
-    in_near = frozen(unplaced(near, "key").join(unplaced(near_regions.select("key"), "key"), "key", "left_semi"))
-    ids = in_near.select(F.col("a").alias("doc_id"), "text_key").distinct()
+    near = frozen(unplaced(near, "key").join(unplaced(near_regions.select("key"), "key"), "key", "left_semi"))
+    ids = near.select(F.col("a").alias("doc_id"), "text_key").distinct()
     texts = frozen(rows.join(ids, ["doc_id", "text_key"], "left_semi").select("doc_id", "text"))
-    deep = frozen(exploded("deep").join(ids.select(F.col("doc_id").alias("a"), "text_key"), ["a", "text_key"], "left_semi").select("a", "n", "key"))
+    deep = frozen(exploded("deep").join(ids.toDF("a", "text_key"), ["a", "text_key"], "left_semi").select("a", "n", "key"))
     deep_regions = frozen(regions(deep))
-    near = in_near.select("a", "n", "key")
+    near = near.select("a", "n", "key")
     found = _stars(near, near_regions, percent).unionByName(_stars(deep, deep_regions, percent))
     found = frozen(found.groupBy("a", "b").agg(F.sum("regions").alias("regions")))
 
     best = found.groupBy("a").agg(F.max(F.struct("regions", (-F.col("b")).alias("less"))).alias("x")).select("a", (-F.col("x.less")).alias("b"))
-    best = frozen(best)
-    links = frozen(confirm(best, texts, words, percent))
-    tried = best
+    tried = frozen(best)
+    links = frozen(confirm(tried, texts, words, percent))
+    where = components(links)
 
-    def labels() -> DataFrame:
-        return frozen(components(links))
-
-    def across(pairs: DataFrame, where: DataFrame) -> DataFrame:
-        """Pairs not tried yet whose ends lie in different components."""
+    def across(pairs: DataFrame) -> DataFrame:
+        """Pairs (smaller id second) not tried yet whose ends lie in different components."""
         one, two = where.toDF("a", "ca"), where.toDF("b", "cb")
-        open_ = pairs.join(one, "a", "left").join(two, "b", "left")
+        open_ = unplaced(pairs, "a").join(unplaced(one, "a"), "a", "left")
+        open_ = unplaced(open_, "b").join(unplaced(two, "b"), "b", "left")
         open_ = open_.filter(F.coalesce("ca", "a") != F.coalesce("cb", "b")).select("a", "b").distinct()
-        open_ = open_.join(tried, ["a", "b"], "left_anti").join(tried.select(F.col("b").alias("a"), F.col("a").alias("b")), ["a", "b"], "left_anti")
-        return frozen(open_)
+        return frozen(open_.join(tried, ["a", "b"], "left_anti"))
 
     def attempt(pairs: DataFrame) -> bool:
-        nonlocal links, tried
+        """Confirm the pairs that join components; whether any did."""
+        nonlocal links, tried, where
+        pairs = across(pairs)
         if pairs.isEmpty():
             return False
         more = frozen(confirm(pairs, texts, words, percent))
-        tried = frozen(tried.unionByName(pairs))
-        links = frozen(links.unionByName(more))
-        return not more.isEmpty()
+        tried = tried.unionByName(pairs)
+        if more.isEmpty():
+            return False
+        links = links.unionByName(more)
+        where = components(links)
+        return True
 
-    where = labels()
-    if attempt(across(found.select("a", "b"), where)):
-        where = labels()
+    attempt(found.select("a", "b"))
     for turn in range(max_rounds):
         pairs = None
         for members, heads in ((near, near_regions), (deep, deep_regions)):
-            marked = members.join(where.toDF("a", "c"), "a", "left").withColumn("c", F.coalesce("c", "a"))
-            mixed = marked.groupBy("key").agg(F.min("c").alias("c0"), F.max("c").alias("c1")).filter("c0 < c1").select("key")
-            open_ = frozen(unplaced(marked, "key").join(unplaced(mixed, "key"), "key", "left_semi"))
-            sized = heads.select("key", "size")
-            little = open_.join(sized.filter(F.col("size") <= small).select("key"), "key", "left_semi")
-            other = little.toDF("b", "nb", "key", "cb") if little.columns == ["a", "n", "key", "c"] else little.select("key", F.col("a").alias("b"), F.col("n").alias("nb"), F.col("c").alias("cb"))
-            mine = little.join(other, "key").filter("c < cb").filter((100 * F.least("n", "nb")) >= percent * F.greatest("n", "nb")).select("a", "b")
-            large = open_.join(sized.filter(F.col("size") > small).select("key"), "key", "left_semi")
+            marked = unplaced(members, "a").join(unplaced(where.toDF("a", "c"), "a"), "a", "left").withColumn("c", F.coalesce("c", "a"))
+            mixed = marked.groupBy("key").agg(F.min("c").alias("c0"), F.max("c").alias("c1")).filter("c0 < c1")
+            mixed = mixed.join(heads.select("key", "size"), "key").select("key", "size")
+            open_ = frozen(unplaced(marked, "key").join(unplaced(mixed, "key"), "key"))
+            little = open_.filter(F.col("size") <= small).select("key", "a", "n", "c")
+            mine = little.join(little.toDF("key", "b", "nb", "cb"), "key").filter("a > b and c <> cb")
+            mine = mine.filter((100 * F.least("n", "nb")) >= percent * F.greatest("n", "nb")).select("a", "b")
+            large = open_.filter(F.col("size") > small).select("key", "a", "n")
             spin = F.min(F.struct(F.xxhash64("a", F.lit(turn)).alias("r"), F.col("a").alias("b"), F.col("n").alias("nb"))).alias("h")
-            heads_now = frozen(large.groupBy("key").agg(spin).select("key", "h.b", "h.nb"))
-            stars = _stars(large.select("a", "n", "key"), heads_now, percent).select("a", "b")
-            both = mine.unionByName(stars)
+            stars = _stars(large, large.groupBy("key").agg(spin).select("key", "h.b", "h.nb"), percent)
+            both = mine.unionByName(stars.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")))
             pairs = both if pairs is None else pairs.unionByName(both)
-        pairs = pairs.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
-        if not attempt(across(pairs, where)):
+        if not attempt(pairs):
             break
-        where = labels()
 
     marked = base.join(unplaced(sets, "s1", "s2"), ["s1", "s2"], "left")
     # rows of one id with several sets tie these sets together
     ties = marked.filter("rep is not null and rep <> doc_id").select(F.col("doc_id").alias("u"), F.col("rep").alias("v"))
     repeated = some.groupBy("doc_id").agg(F.countDistinct("s1", "s2").alias("k")).filter("k > 1").select(F.col("doc_id").alias("u"))
     if not repeated.isEmpty():
-        links = frozen(links.unionByName(ties.join(repeated, "u", "left_semi")))
-        where = labels()
+        where = components(links.unionByName(ties.join(repeated, "u", "left_semi")))
     out = marked.join(where.toDF("rep", "component"), "rep", "left")
     component = F.coalesce("component", "rep", "doc_id")
     return out.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept"))

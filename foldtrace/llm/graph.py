@@ -1,4 +1,4 @@
-"""Connected components by alternating large-star and small-star steps; edges stay distributed."""
+"""Connected components by hooking and pointer jumping; edges and labels stay distributed."""
 
 from __future__ import annotations
 
@@ -14,29 +14,27 @@ def unplaced(df: DataFrame, *cols: str) -> DataFrame:
     return df.withColumns({c: F.col(c) + F.lit(0).cast("long") for c in cols})
 
 
-def _state(edges: DataFrame) -> tuple:
-    return tuple(edges.agg(F.count("*"), F.sum(F.xxhash64("u", "v") % 1_000_003)).head())
+def _both(df: DataFrame, *pairs: tuple[str, str]) -> DataFrame:
+    ends = [F.struct(F.col(a).alias("node"), F.col(b).alias("component")) for a, b in pairs]
+    return df.select(F.explode(F.array(*ends)).alias("x")).select("x.*")
 
 
-def components(edges: DataFrame, max_rounds: int = 50) -> DataFrame:
-    """edges (u, v) of long ids -> node, component (smallest id reachable), for all nodes with an edge to another."""
-    now = frozen(edges.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).filter("u <> v").distinct())
-    before = _state(now)
+def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
+    """edges (u, v) of long ids -> node, component (smallest id reachable), for all nodes with an edge to another.
+
+    Each round gives the ends of an edge, and the nodes their labels name, the smaller label of the two, and then
+    every node the label of its label; rounds grow with the logarithm of the longest path."""
+    edges = frozen(edges.select("u", "v").filter("u <> v").distinct())
+    start = edges.withColumn("m", F.least("u", "v"))
+    labels = frozen(_both(start, ("u", "m"), ("v", "m")).groupBy("node").agg(F.min("component").alias("component")))
     for _ in range(max_rounds):
-        both = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        least = frozen(both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m")).filter("m <> u"))
-        large = unplaced(both, "u").join(unplaced(least, "u"), "u").filter("v > u").select(F.col("v").alias("u"), F.col("m").alias("v"))
-        # nodes that are the least of their neighbourhood keep their larger neighbours
-        own = unplaced(both, "u").join(unplaced(least, "u"), "u", "left_anti").filter("v > u").select(F.col("v").alias("u"), F.col("u").alias("v"))
-        large = frozen(large.unionByName(own).filter("u <> v").distinct())
-        least = frozen(large.groupBy("u").agg(F.min("v").alias("m")))
-        small = unplaced(large, "u").join(unplaced(least, "u"), "u").filter("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
-        now = frozen(small.unionByName(least.select("u", F.col("m").alias("v"))).distinct())
-        after = _state(now)
-        if after == before:
-            break
-        before = after
-    else:
-        raise RuntimeError(f"components did not settle in {max_rounds} rounds")
-    roots = now.select(F.col("v").alias("node"), F.col("v").alias("component")).distinct()
-    return now.select(F.col("u").alias("node"), F.col("v").alias("component")).unionByName(roots)
+        at = unplaced(labels, "node")
+        open_ = unplaced(edges, "u", "v").join(at.toDF("u", "lu"), "u").join(at.toDF("v", "lv"), "v").filter("lu <> lv")
+        open_ = frozen(open_.withColumn("m", F.least("lu", "lv")))
+        if open_.isEmpty():
+            return labels
+        told = _both(open_, ("u", "m"), ("v", "m"), ("lu", "m"), ("lv", "m")).unionByName(labels)
+        new = told.groupBy("node").agg(F.min("component").alias("component"))
+        jump = unplaced(new, "node").toDF("component", "further")
+        labels = frozen(unplaced(new, "component").join(jump, "component", "left").select("node", F.least("component", "further").alias("component")))
+    raise RuntimeError(f"components did not settle in {max_rounds} rounds")
