@@ -20,6 +20,16 @@ def filled(text: str | Column) -> Column:
     return F.coalesce(F.col(text) if isinstance(text, str) else text, F.lit(""))
 
 
+def as_row(docs: DataFrame) -> Column:
+    """All columns as one: what operators add can't clash with them."""
+    return F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("__row")
+
+
+def from_row(docs: DataFrame, **changed: Column) -> list[Column]:
+    """The columns of docs out of as_row(), those given by name replaced."""
+    return [(changed[c] if c in changed else F.col("__row").getField(c)).alias(c) for c in docs.columns]
+
+
 def frozen(df: DataFrame) -> DataFrame:
     """df, computed once and kept in the cluster's shared checkpoint folder (lost executors don't
     matter; Spark's cleaner removes the files once nothing refers to them). The folder is the one in

@@ -24,6 +24,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import as_row, from_row
+
 #: Letters A-Z to lower case; digits, a-z and all bytes of non-ASCII characters stay; the rest parts words.
 _MAP = bytes(b + 32 if 65 <= b <= 90 else b if 48 <= b <= 57 or 97 <= b <= 122 or b > 127 else 32 for b in range(256))
 _WORD = re.compile(rb"[0-9A-Za-z\x80-\xff]+")
@@ -240,12 +242,11 @@ def find_hits(docs: DataFrame, benchmark: DataFrame, text_col: str = "text", ite
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame, text_col: str = "text", window: int = 10, max_coverage: float = 0.5, **how) -> DataFrame:
     """docs without the hit spans; documents of which more than max_coverage of the words are hit go as a whole."""
-    hits = find_hits(docs, benchmark, text_col, window=window, **how)
+    hits = find_hits(docs.select(as_row(docs), F.col(text_col).alias("text")), benchmark, window=window, **how)
     covered = F.aggregate("hit_words", F.lit(0).cast("long"), lambda n, h: n + h["stop"] - h["start"])
-    raw = F.encode(F.col(text_col), "UTF-8")
-    stops = F.transform("hit_bytes", lambda h: h["stop"])
-    edges = F.concat(F.array(F.lit(0).cast("long")), stops)
-    ends = F.concat(F.transform("hit_bytes", lambda h: h["start"]), F.array(F.octet_length(text_col).cast("long")))
+    raw = F.encode(F.col("text"), "UTF-8")
+    edges = F.concat(F.array(F.lit(0).cast("long")), F.transform("hit_bytes", lambda h: h["stop"]))
+    ends = F.concat(F.transform("hit_bytes", lambda h: h["start"]), F.array(F.octet_length("text").cast("long")))
     pieces = F.zip_with(edges, ends, lambda a, b: F.decode(F.substring(raw, (a + 1).cast("int"), (b - a).cast("int")), "UTF-8"))
-    text = F.when(F.size("hit_bytes") == 0, F.col(text_col)).otherwise(F.array_join(pieces, ""))
-    return hits.filter(covered <= max_coverage * F.col("n_words")).withColumn(text_col, text).drop("n_words", "hit_words", "hit_bytes", "items")
+    text = F.when(F.size("hit_bytes") == 0, F.col("text")).otherwise(F.array_join(pieces, ""))
+    return hits.filter(covered <= max_coverage * F.col("n_words")).select(*from_row(docs, **{text_col: text}))

@@ -21,7 +21,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import frozen
+from .common import as_row, frozen, from_row
 
 
 def _keys(lines: Column) -> Column:
@@ -47,22 +47,26 @@ def drop_boilerplate(
     min_pages: int = 5,
     max_loss: float = 0.5,
     broadcast_lines: int = 500_000,
+    report: bool = True,
 ) -> DataFrame:
-    """docs with the cleaned text and, as ``n_lines`` and ``n_dropped``, the lines before and those dropped."""
-    found = frozen(boilerplate_lines(docs, host_col, text_col, ratio, min_pages).select(F.col("host").alias("_host"), F.col("lines").alias("_drop")))
-    size = found.agg(F.coalesce(F.sum(F.size("_drop") + 4), F.lit(0)).alias("n")).head()["n"]
-    side = F.broadcast(found) if size <= broadcast_lines else found
-    host = F.coalesce(F.col(host_col).cast("string"), F.lit(""))
-    joined = docs.withColumn("_host", host).join(side, "_host", "left")
-    lines = F.split(F.col(text_col), "\n")
-    drop = F.coalesce(F.col("_drop"), F.array().cast("array<bigint>"))
-    kept = F.filter(lines, lambda x: (F.trim(x) == "") | ~F.array_contains(drop, F.xxhash64(F.trim(x))))
-    joined = joined.withColumn("_kept", F.when(F.col("_drop").isNull(), lines).otherwise(kept)).withColumn("n_lines", F.coalesce(F.size(lines), F.lit(0)))
+    """docs with the cleaned text; with report, also n_lines and n_dropped, the lines before and those dropped."""
+    found = frozen(boilerplate_lines(docs, host_col, text_col, ratio, min_pages).withColumnRenamed("lines", "drop"))
+    size = found.agg(F.coalesce(F.sum(F.size("drop") + 4), F.lit(0)).alias("n")).head()["n"]
+    rows = docs.select(as_row(docs), F.coalesce(F.col(host_col).cast("string"), F.lit("")).alias("host"), F.col(text_col).alias("text"))
+    if size <= broadcast_lines:
+        joined = rows.join(F.broadcast(found), "host", "left")
+    else:
+        key = F.xxhash64("host")
+        joined = rows.withColumn("k", key).join(found.select(key.alias("k"), "drop"), "k", "left")
+    lines = F.split("text", "\n")
+    kept = F.filter(lines, lambda x: (F.trim(x) == "") | ~F.array_contains("drop", F.xxhash64(F.trim(x))))
+    joined = joined.withColumn("kept", F.when(F.col("drop").isNull(), lines).otherwise(kept))
     solid = lambda c: F.char_length(F.regexp_replace(c, r"\s", ""))
-    text = F.array_join("_kept", "\n")
-    fewer = F.size("_kept") < F.col("n_lines")
-    keep_whole = ~fewer | (solid(text) < (1 - max_loss) * solid(F.col(text_col)))
-    joined = joined.withColumn("_new", F.when(keep_whole, F.col(text_col)).otherwise(text))
-    joined = joined.withColumn("n_dropped", F.when(F.col(text_col).isNull() | keep_whole, 0).otherwise(F.col("n_lines") - F.size("_kept")))
-    joined = joined.withColumn("n_lines", F.when(F.col(text_col).isNull(), 0).otherwise(F.col("n_lines")))
-    return joined.withColumn(text_col, F.col("_new")).drop("_host", "_drop", "_kept", "_new")
+    text = F.array_join("kept", "\n")
+    fewer = F.size("kept") < F.size(lines)
+    whole = F.col("text").isNull() | ~fewer | (solid(text) < (1 - max_loss) * solid(F.col("text")))
+    joined = joined.withColumn("whole", whole)
+    n_lines = F.when(F.col("text").isNull(), 0).otherwise(F.size(lines))
+    n_dropped = F.when(F.col("whole"), 0).otherwise(F.size(lines) - F.size("kept"))
+    out = from_row(docs, **{text_col: F.when(F.col("whole"), F.col("text")).otherwise(text)})
+    return joined.select(*out, *([n_lines.alias("n_lines"), n_dropped.alias("n_dropped")] if report else []))
