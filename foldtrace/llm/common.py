@@ -4,7 +4,9 @@ from __future__ import annotations
 
 import math
 import tempfile
+from collections.abc import Iterator
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -61,3 +63,10 @@ def rows_with(docs: DataFrame, ids: DataFrame, block_ids: int = 2_000_000, max_b
         part = docs.filter(inside).join(F.broadcast(ids.filter(inside)), "doc_id", "left_semi")
         out = part if out is None else out.unionByName(part)
     return out
+
+
+def in_slices(batches: Iterator[pa.RecordBatch], rows: int = 128) -> Iterator[pa.RecordBatch]:
+    """Arrow batches hold up to ten thousand texts; Python's copies of a slice of one are small."""
+    for batch in batches:
+        for at in range(0, batch.num_rows, rows):
+            yield batch.slice(at, rows)

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import as_row, from_row
+from .common import as_row, from_row, in_slices
 
 #: Letters A-Z to lower case; digits, a-z and all bytes of non-ASCII characters stay; the rest parts words.
 _MAP = bytes(b + 32 if 65 <= b <= 90 else b if 48 <= b <= 57 or 97 <= b <= 122 or b > 127 else 32 for b in range(256))
@@ -206,7 +206,7 @@ def find_hits(docs: DataFrame, benchmark: DataFrame, text_col: str = "text", ite
         def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
             auto = shared.value
             get = auto.vocab.get
-            for batch in batches:
+            for batch in in_slices(batches):
                 texts = batch.column(at).to_pylist()
                 words = [words_of(t) for t in texts]
                 sizes = np.array([len(w) + 1 for w in words], dtype=np.int64)

@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import frozen, partitions
+from .common import frozen, in_slices, partitions
 from .graph import components, unplaced
 
 _LOW = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
@@ -43,7 +43,7 @@ class _WordKeys(dict):
     def __missing__(self, word: bytes) -> int:
         import xxhash
 
-        if len(self) > 500_000:
+        if len(self) > 100_000:
             self.clear()
         self[word] = k = xxhash.xxh3_64_intdigest(word)
         return k
@@ -96,7 +96,7 @@ def sketches(docs: DataFrame, words: int, trees: int, depth: int, deepest: int)
 
         keys, (flip, times) = _WordKeys(), _seeds(trees * deepest)
         signed = lambda x: x - (1 << 64) if x >> 63 else x
-        for batch in batches:
+        for batch in in_slices(batches):
             n, s1, s2, near, deep = [], [], [], [], []
             for s in shingle_sets(batch.column(2).to_pylist(), words, keys):
                 n.append(len(s))
@@ -136,7 +136,7 @@ def confirm(pairs: DataFrame, texts: DataFrame, words: int, percent: int, group:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         keys, at, head = _WordKeys(), None, []
-        for batch in batches:
+        for batch in in_slices(batches):
             u, v = [], []
             b, part, a, text = (batch.column(k).to_pylist() for k in range(4))
             for k, s in enumerate(shingle_sets(text, words, keys)):

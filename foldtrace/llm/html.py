@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import frozen
+from .common import frozen, in_slices
 from .graph import unplaced
 
 _TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?\]\]>|<[!?][^>]*>|<(/?)([A-Za-z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>|([^<]+|<)", re.S)
@@ -211,7 +211,7 @@ def templates(pages: DataFrame, support: float = 0.5) -> DataFrame:
     schema = "host string, page bigint, token string, n bigint, first bigint, chars bigint, links bigint, chrome boolean, shown bigint"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in in_slices(batches):
             rows = []
             for page, host, page_html in zip(*(batch.column(k).to_pylist() for k in range(3)), strict=True):
                 rows += [(host, page, token, *v) for token, v in page_tokens(page_html or "").items()]
@@ -259,7 +259,7 @@ def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", htm
         joined = rows.withColumn("host_key", F.xxhash64("host")).join(unplaced(made.select("host_key", "main"), "host_key"), "host_key", "left")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in in_slices(batches):
             text = ["\n\n".join(blocks(page or "", main)) for page, main in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True)]
             yield pa.RecordBatch.from_arrays(
                 [batch.column(0), batch.column(1), pa.array(text, pa.string()), pa.array([len(t) for t in text], pa.int64())], names=["page_id", "url", "text", "n_chars"]

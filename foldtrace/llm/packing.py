@@ -23,6 +23,8 @@ import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 
+from .common import in_slices
+
 SCHEMA = "doc_id bigint, start bigint, length bigint, ids_crc32 bigint, doc_tokens bigint, sequence_id bigint, offset bigint"
 _loaded: dict[str, object] = {}
 
@@ -110,7 +112,7 @@ def pack(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", window
         task = TaskContext.get().partitionId() << 40
         packer = SumOfSquares(window, max_open)
         schema = pa.schema([(c.split()[0], pa.int64()) for c in SCHEMA.split(", ")])
-        for batch in batches:
+        for batch in in_slices(batches):
             rows: list[tuple] = []
             for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
                 ids = np.array([*encode(text or ""), end_id], dtype="<u4")

@@ -29,14 +29,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import frozen, rows_with
+from .common import frozen, in_slices, rows_with
 
 CHUNK = 1 << 21
 
 
-def _pieces(texts: list[str | None], order: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+def _pieces(texts: list[str | None], order: int, chunk: int = CHUNK) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
     """(n-grams as numbers, index of the text of each piece, first n-gram of each piece), in chunks of about
-    CHUNK bytes. Each text follows order-1 line breaks; long texts come in several pieces."""
+    chunk bytes. Each text follows order-1 line breaks; long texts come in several pieces."""
     pad = b"\n" * (order - 1)
     parts, owner, size = [], [], 0
 
@@ -55,11 +55,11 @@ def _pieces(texts: list[str | None], order: int) -> Iterator[tuple[np.ndarray, n
 
     for k, text in enumerate(texts):
         data = pad + (text or "").encode("utf-8", "surrogatepass")
-        for at in range(0, len(data) - order + 1, CHUNK):
-            parts.append(data[at : at + CHUNK + order - 1])
+        for at in range(0, len(data) - order + 1, chunk):
+            parts.append(data[at : at + chunk + order - 1])
             owner.append(k)
             size += len(parts[-1])
-            if size >= CHUNK:
+            if size >= chunk:
                 yield flush()
                 parts, owner, size = [], [], 0
     if parts:
@@ -70,7 +70,7 @@ def count_grams(texts: DataFrame, order: int) -> DataFrame:
     """gram, n over a table of one text column."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in in_slices(batches, 1024):
             for grams, _, _ in _pieces(batch.column(0).to_pylist(), order):
                 found, n = np.unique(grams, return_counts=True)
                 yield pa.RecordBatch.from_arrays([pa.array(found.astype(np.int64)), pa.array(n.astype(np.int64))], names=["gram", "n"])
@@ -181,10 +181,10 @@ def score(docs: DataFrame, model: DataFrame, text_col: str = "text", order: int
         shared = sc.broadcast(parts)
 
         def run(batches: Iterator[pa.RecordBatch], n=n, s=s, shared=shared) -> Iterator[pa.RecordBatch]:
-            for batch in batches:
+            for batch in in_slices(batches):
                 texts = batch.column(len(others)).to_pylist()
                 total = batch.column(len(others) + 2).to_numpy(zero_copy_only=False).copy()
-                for grams, owner, first in _pieces(texts, order):
+                for grams, owner, first in _pieces(texts, order, CHUNK // 4):
                     if not len(grams):
                         continue
                     found, place = np.unique(grams, return_inverse=True)

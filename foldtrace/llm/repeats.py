@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .bwt import repeated_starts
-from .common import frozen, partitions, rows_with
+from .common import frozen, in_slices, partitions, rows_with
 from .graph import unplaced
 
 GRAM = 32
@@ -100,7 +100,7 @@ def first_units(docs: DataFrame, least: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import xxhash
 
-        for batch in batches:
+        for batch in in_slices(batches, 1024):
             doc, twin = batch.column(0).to_pylist(), batch.column(1).to_pylist()
             texts = [(t or "").encode("utf-8", "surrogatepass") for t in batch.column(2).to_pylist()]
             rows = []
@@ -131,7 +131,7 @@ def finer_units(docs: DataFrame, units: DataFrame, least: int, step: int) -> Dat
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import xxhash
 
-        for batch in batches:
+        for batch in in_slices(batches):
             rows = []
             for doc, twin, text, todo in zip(*(batch.column(k).to_pylist() for k in range(4)), strict=True):
                 data = text.encode("utf-8", "surrogatepass")
@@ -155,7 +155,7 @@ def _order_groups(docs: DataFrame, units: DataFrame, least: int, batch_bytes: in
     """doc, twin, start, stop: the strings found repeated by ordering the suffixes of groups."""
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in in_slices(batches):
             rows = []
             for doc, twin, text, todo in zip(*(batch.column(k).to_pylist() for k in range(4)), strict=True):
                 data = text.encode("utf-8", "surrogatepass")
@@ -234,7 +234,7 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     span = pa.list_(pa.struct([("start", pa.int64()), ("stop", pa.int64())]))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in in_slices(batches):
             size, gone, merged, kept = [], [], [], []
             for text, found in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
                 data = (text or "").encode("utf-8", "surrogatepass")
