@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import gc
+import itertools
 import math
 import tempfile
 from collections.abc import Iterator
@@ -22,6 +24,17 @@ def filled(text: str | Column) -> Column:
     return F.coalesce(F.col(text) if isinstance(text, str) else text, F.lit(""))
 
 
+_calls = itertools.count(1)
+
+
+def _tidy(sc, every: int = 6) -> None:
+    """Spark's cleaner removes shuffle and checkpoint files once the driver has collected what refers to them, which
+    by itself it does every half hour: in a chain of many jobs it is asked to now and then."""
+    if next(_calls) % every == 0:
+        gc.collect()
+        sc._jvm.System.gc()
+
+
 def as_row(docs: DataFrame) -> Column:
     """All columns as one: what operators add can't clash with them."""
     return F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("__row")
@@ -38,6 +51,7 @@ def frozen(df: DataFrame) -> DataFrame:
     spark.checkpoint.dir; only where a session has none (tests) a local one is set."""
     spark = df.sparkSession
     sc = spark.sparkContext
+    _tidy(sc)
     if not spark.conf.get("spark.checkpoint.dir", None) and sc._jsc.sc().getCheckpointDir().isEmpty():
         sc.setCheckpointDir(tempfile.mkdtemp(prefix="checkpoints-"))
     return df.checkpoint()

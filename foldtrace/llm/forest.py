@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import frozen, in_slices, partitions
+from .common import frozen, in_slices, partitions, rows_with
 from .graph import components, unplaced
 
 _LOW = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
@@ -190,7 +190,7 @@ def link_near_duplicates(
     near_regions = frozen(regions(near))
     near = frozen(unplaced(near, "key").join(unplaced(near_regions.select("key"), "key"), "key", "left_semi"))
     ids = near.select(F.col("a").alias("doc_id"), "text_key").distinct()
-    texts = frozen(rows.join(ids, ["doc_id", "text_key"], "left_semi").select("doc_id", "text"))
+    texts = frozen(rows_with(rows.select("doc_id", "text"), ids.select("doc_id").distinct()))
     deep = frozen(exploded("deep").join(ids.toDF("a", "text_key"), ["a", "text_key"], "left_semi").select("a", "n", "key"))
     deep_regions = frozen(regions(deep))
     near = near.select("a", "n", "key")
@@ -250,5 +250,5 @@ def link_near_duplicates(
     if not repeated.isEmpty():
         where = components(links.unionByName(ties.join(repeated, "u", "left_semi")))
     out = marked.join(where.toDF("rep", "component"), "rep", "left")
-    component = F.coalesce("component", "rep", "doc_id")
+    component = F.when(F.col("doc_id").isNotNull(), F.coalesce("component", "rep", "doc_id"))
     return out.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept"))
