@@ -2,7 +2,8 @@
 
 State of a process: its calls not yet past the watermark (to be put in order), its signature table, and its folded
 prefix as grammar bytes. A late call (older than the watermark) is counted and dropped, never spliced into a
-finished string. State grows with the grammar, not with the calls.
+finished string (Spark drops rows older than the watermark before they come here and counts them in its progress).
+State grows with the grammar, not with the calls.
 """
 
 from __future__ import annotations
