@@ -25,10 +25,23 @@ class GrammarCounts:
         yield from sq.weights(sq.unpack(bytes(grammar))).items()
 
 
+@udtf(returnType="seq bigint, func string")
+class SkeletonRun:
+    """skeleton_run(text, gid): the calls that a generated program's routine for a grammar makes."""
+
+    def eval(self, text: str, gid: int):
+        made: list[str] = []
+        names = {"call": lambda func, tid, params: made.append(func)}
+        exec(compile(text, f"g{gid}", "exec"), names)  # the program that skeleton.generate() wrote
+        names[f"g{gid}_r0"]()
+        yield from enumerate(made)
+
+
 def register(spark: SparkSession) -> None:
-    """The SQL names: grammar_expand, grammar_counts, fold_sequence."""
+    """The SQL names: grammar_expand, grammar_counts, skeleton_run, fold_sequence."""
     from ..operators.grammar import fold_sequence
 
     spark.udtf.register("grammar_expand", GrammarExpand)
     spark.udtf.register("grammar_counts", GrammarCounts)
+    spark.udtf.register("skeleton_run", SkeletonRun)
     spark.udf.register("fold_sequence", fold_sequence())

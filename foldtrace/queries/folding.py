@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import functions as F
 
 from ..functions.storage import cut
 from ..operators import analysis, grammar, merge, signature
 from ..plans.fold import calls_of, fold
 from ..sources import adapters as src
+from ..sources import store
 from . import sql
 from .registry import query
 
@@ -227,3 +230,12 @@ def roundtrip_diff_count(spark, sf):
 def rank_ranges(spark, sf):
     folded = fold(_calls(spark, sf, "conv"))
     return merge.rank_map(folded.grammars, folded.unique()).select("rank_lo", "rank_hi", "n")
+
+
+@query("store_roundtrip", f"SELECT rank, seq, {sql.SIG['conv']} AS sig FROM {sql.CONV}")
+def store_roundtrip(spark, sf):
+    """Written to shared storage as tables and read back. The folder lies beside the checkpoints."""
+    folded = fold(_calls(spark, sf, "conv"))
+    path = f"{spark.sparkContext._jsc.sc().getCheckpointDir().get()}/trace-{uuid.uuid4().hex}"
+    store.write(folded, path)
+    return store.decoded(spark, path).select("rank", "seq", _sig())

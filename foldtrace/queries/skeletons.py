@@ -121,3 +121,16 @@ def buffer_placement(spark, sf):
     frees = e.filter("func = 'error'").groupBy("seg").agg(F.min("seq").alias("seq"))
     placed = skeleton.place_buffers(e.filter("func = 'click'"), frees).agg(F.count("*").alias("buffers"), F.count("freed_at").alias("frees"))
     return placed.crossJoin(frees.agg(F.count("*").alias("all_frees")))  # one row each
+
+
+@query("sql_skeleton_run", f"SELECT rank, seq, func FROM {sql.CONV}")
+def sql_skeleton_run(spark, sf):
+    """Generated programs run by a table function, once for each different grammar, for all its processes."""
+    from ..functions.udtf import register
+
+    register(spark)
+    folded = fold(src.conversations(spark, sf))
+    unique = folded.unique()
+    skeleton.program_text(skeleton.generate(unique, folded.cst)).createOrReplaceTempView("programs")
+    merge.owners(folded.grammars, unique).select("gid", F.explode("ranks").alias("rank")).createOrReplaceTempView("program_owners")
+    return spark.sql("WITH ran AS (SELECT gid, seq, func FROM programs, LATERAL skeleton_run(text, gid)) SELECT rank, seq, func FROM ran JOIN program_owners USING (gid)")
