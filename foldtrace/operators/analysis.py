@@ -60,15 +60,15 @@ def match_requests(starts: DataFrame, ends: DataFrame) -> DataFrame:
 def match_p2p(sends: DataFrame, recvs: DataFrame, how: str = "full") -> DataFrame:
     """The k-th send of (src, dst, tag) with the k-th receive; unmatched ones of either side stay with how='full'."""
     key = Window.partitionBy("src", "dst", "tag").orderBy("seq")
-    s = sends.select("src", "dst", "tag", F.row_number().over(key).alias("k"), F.col("seq").alias("send_seq"))
-    r = recvs.select("src", "dst", "tag", F.row_number().over(key).alias("k"), F.col("seq").alias("recv_seq"))
+    s = sends.select("src", "dst", "tag", F.row_number().over(key).cast("long").alias("k"), F.col("seq").alias("send_seq"))
+    r = recvs.select("src", "dst", "tag", F.row_number().over(key).cast("long").alias("k"), F.col("seq").alias("recv_seq"))
     return s.join(r, ["src", "dst", "tag", "k"], how)
 
 
 def skew(calls: DataFrame) -> DataFrame:
     """func, k, ranks, spread_us: how far apart processes arrive at their k-th call of a function."""
     nth = F.row_number().over(Window.partitionBy("rank", "func").orderBy("seq"))
-    return calls.withColumn("k", nth).groupBy("func", "k").agg(F.count("*").alias("ranks"), (F.max("t_start_us") - F.min("t_start_us")).alias("spread_us"))
+    return calls.withColumn("k", nth.cast("long")).groupBy("func", "k").agg(F.count("*").alias("ranks"), (F.max("t_start_us") - F.min("t_start_us")).alias("spread_us"))
 
 
 def growth(points: DataFrame) -> DataFrame:

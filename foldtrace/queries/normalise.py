@@ -171,12 +171,12 @@ def _regions(spark, sf):
     return src.read(spark, sf, "nation").select(F.col("n_nationkey").cast("long").alias("nation"), F.col("n_regionkey").cast("long").alias("region"))
 
 
-@query("group_ids_disjoint", "SELECT DISTINCT CAST(s_nationkey AS BIGINT) AS group_inst, 0 AS sym FROM supplier")
+@query("group_ids_disjoint", "SELECT DISTINCT CAST(s_nationkey AS BIGINT) AS group_inst, CAST(0 AS BIGINT) AS sym FROM supplier")
 def group_ids_disjoint(spark, sf):
     return symbols.groups(_members(spark, sf).select(F.col("nation").alias("group_inst"), F.lit(0).alias("created"), "rank"))
 
 
-@query("group_ids", """SELECT DISTINCT CAST(s_nationkey AS BIGINT) AS group_inst, 0 AS sym FROM supplier
+@query("group_ids", """SELECT DISTINCT CAST(s_nationkey AS BIGINT) AS group_inst, CAST(0 AS BIGINT) AS sym FROM supplier
   UNION ALL SELECT DISTINCT 100 + n_regionkey, 1 FROM supplier JOIN nation ON s_nationkey = n_nationkey UNION ALL SELECT 1000, 2""")
 def group_ids(spark, sf):
     """Nations, then regions over them, then all: a chain of overlapping groups."""
@@ -236,7 +236,7 @@ def buffer_segments(spark, sf):
     return found.groupBy("seg", "device").agg(F.count("*").alias("n"), F.sum("disp").alias("disp"))
 
 
-@query("stack_symbols", f"""SELECT addr, row_number() OVER (ORDER BY min(acc), addr) - 1 AS sym, 1 AS len FROM {_PTRS} p
+@query("stack_symbols", f"""SELECT CAST(addr AS BIGINT) AS addr, row_number() OVER (ORDER BY min(acc), addr) - 1 AS sym, 1 AS len FROM {_PTRS} p
   WHERE NOT EXISTS (SELECT 1 FROM {_SEGS} s WHERE addr >= base AND addr < base + len AND NOT freed) GROUP BY addr""")
 def stack_symbols(spark, sf):
     segs = _segments(spark, sf)

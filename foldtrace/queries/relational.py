@@ -78,7 +78,7 @@ def calls_pivot(spark, sf):
 @query("call_ranking", f"SELECT rank, seq, rank() OVER w AS r, dense_rank() OVER w AS d FROM {sql.EVENTS} WINDOW w AS (PARTITION BY rank ORDER BY func)")
 def call_ranking(spark, sf):
     w = Window.partitionBy("rank").orderBy("func")
-    return src.events(spark, sf).select("rank", "seq", F.rank().over(w).alias("r"), F.dense_rank().over(w).alias("d"))
+    return src.events(spark, sf).select("rank", "seq", F.rank().over(w).cast("long").alias("r"), F.dense_rank().over(w).cast("long").alias("d"))
 
 
 @query("rolling_duration", f"SELECT rank, seq, CAST(sum(CAST(dur AS DECIMAL(18, 2))) OVER (PARTITION BY rank ORDER BY seq ROWS BETWEEN 9 PRECEDING AND CURRENT ROW) AS DOUBLE) AS total FROM {sql.EVENTS}")
@@ -96,7 +96,7 @@ def percent_rank_duration(spark, sf):
 @query("ntile_duration", f"SELECT rank, seq, ntile(4) OVER (PARTITION BY rank ORDER BY dur, seq) AS q FROM {sql.EVENTS}")
 def ntile_duration(spark, sf):
     w = Window.partitionBy("rank").orderBy("dur", "seq")
-    return src.events(spark, sf).select("rank", "seq", F.ntile(4).over(w).alias("q"))
+    return src.events(spark, sf).select("rank", "seq", F.ntile(4).over(w).cast("long").alias("q"))
 
 
 @query("range_frame_bytes", f"SELECT rank, seq, CAST(sum(size) OVER (PARTITION BY rank ORDER BY seq RANGE BETWEEN 5 PRECEDING AND 5 FOLLOWING) AS BIGINT) AS bytes FROM {sql.LINEITEM}")
@@ -170,7 +170,7 @@ def page_tags(spark, sf):
 @query("signature_text", f"SELECT sha256({sql.SIG['orders']}) AS digest, length({sql.SIG['orders']}) AS n FROM (SELECT DISTINCT func, priority FROM {sql.ORDERS})")
 def signature_text(spark, sf):
     sig = F.translate("sig", signature.PART, "|")
-    return signature.compose(src.orders(spark, sf)).select(sig.alias("sig")).distinct().select(F.sha2("sig", 256).alias("digest"), F.length("sig").alias("n"))
+    return signature.compose(src.orders(spark, sf)).select(sig.alias("sig")).distinct().select(F.sha2("sig", 256).alias("digest"), F.length("sig").cast("long").alias("n"))
 
 
 @query("calls_per_hour", "SELECT epoch_us(date_trunc('hour', ts)) AS hour_us, count(*) AS n FROM events GROUP BY 1")

@@ -107,7 +107,7 @@ _DICT = f"""(SELECT rank, func, bin, n, row_number() OVER (PARTITION BY rank, fu
 @query("hist_dictionary", f"SELECT rank, func, bin, code FROM {_DICT} WHERE code < 8")
 def hist_dictionary(spark, sf):
     d = timing.hist_dictionary(_hist_values(spark, sf), 3)
-    return d.select("rank", F.split("key", signature.PART)[0].alias("func"), "bin", "code")
+    return d.select("rank", F.split("key", signature.PART)[0].alias("func"), "bin", F.col("code").cast("long").alias("code"))
 
 
 def _hist(spark, sf, k):
@@ -168,7 +168,7 @@ def cluster_order(spark, sf):
     from pyspark.sql import Window
 
     own = Window.partitionBy("rank", "buffer").orderBy("func", "seq")
-    return _plain(spark, sf).withColumn("buffer", F.floor(F.col("seq") / 16)).select("rank", "seq", F.row_number().over(own).alias("place"))
+    return _plain(spark, sf).withColumn("buffer", F.floor(F.col("seq") / 16)).select("rank", "seq", F.row_number().over(own).cast("long").alias("place"))
 
 
 @query("buffer_counts", f"SELECT rank, seq // 16 AS buffer_no, count(*) AS n FROM {sql.EVENTS} GROUP BY 1, 2")

@@ -60,7 +60,7 @@ def mesh2d_roundtrip(spark, sf):
 
 
 @query("mesh3d_patterns", """WITH p AS (SELECT count(*) AS n, CAST(floor(sqrt(count(*) / 15.0)) AS BIGINT) AS s FROM customer)
-  SELECT 27 AS unique_grammars, s * s * 15 AS ranks FROM p""")
+  SELECT CAST(27 AS BIGINT) AS unique_grammars, s * s * 15 AS ranks FROM p""")
 def mesh3d_patterns(spark, sf):
     n = w.processes(spark, sf, "customer").count()
     s = w.side_of(n // 15)
@@ -68,13 +68,13 @@ def mesh3d_patterns(spark, sf):
     return out.select(F.col("unique_grammars"), "ranks")
 
 
-@query("unique_grammar_count_mesh", f"SELECT 9 AS unique_grammars, side * side AS ranks FROM {_SIDE}")
+@query("unique_grammar_count_mesh", f"SELECT CAST(9 AS BIGINT) AS unique_grammars, side * side AS ranks FROM {_SIDE}")
 def unique_grammar_count_mesh(spark, sf):
     ids, side = _supplier(spark, sf)
     return _patterns(w.mesh2d(ids, side, side, 50))
 
 
-@query("micro_patterns", "SELECT * FROM (VALUES ('latency', 2), ('bandwidth', 2), ('collective', 1)) AS t(kind, unique_grammars)")
+@query("micro_patterns", "SELECT kind, CAST(n AS BIGINT) AS unique_grammars FROM (VALUES ('latency', 2), ('bandwidth', 2), ('collective', 1)) AS t(kind, n)")
 def micro_patterns(spark, sf):
     out = None
     ids = w.processes(spark, sf, "supplier")
@@ -88,7 +88,7 @@ def _sigs(calls, relative=True):
     return signature.merge_hash(signature.compose(REL(calls, enabled=relative)))
 
 
-@query("ft_signatures", "SELECT f AS func, 1 AS n_signatures, 54 * count(*) AS n_calls FROM supplier, (VALUES ('alltoall'), ('reduce'), ('bcast')) AS t(f) GROUP BY f")
+@query("ft_signatures", "SELECT f AS func, CAST(1 AS BIGINT) AS n_signatures, 54 * count(*) AS n_calls FROM supplier, (VALUES ('alltoall'), ('reduce'), ('bcast')) AS t(f) GROUP BY f")
 def ft_signatures(spark, sf):
     return analysis.unique_by_func(_sigs(w.collectives(w.processes(spark, sf, "supplier"))))
 
@@ -143,7 +143,7 @@ def mg_displacements(spark, sf):
     return out
 
 
-@query("torus_patterns", "SELECT 3 AS unique_grammars, count(*) AS ranks FROM supplier")
+@query("torus_patterns", "SELECT CAST(3 AS BIGINT) AS unique_grammars, count(*) AS ranks FROM supplier")
 def torus_patterns(spark, sf):
     """A closed line: one pattern inside and one at each end."""
     ids = w.processes(spark, sf, "supplier")
@@ -219,7 +219,7 @@ def phase_signatures(spark, sf):
     return out
 
 
-@query("growth_slope", "SELECT * FROM (VALUES ('flat', 0.0, 'constant'), ('linear', 1.0, 'linear'), ('root', 0.5, 'sublinear')) AS t(series, slope, growth)")
+@query("growth_slope", "SELECT series, CAST(slope AS DOUBLE) AS slope, growth FROM (VALUES ('flat', 0.0, 'constant'), ('linear', 1.0, 'linear'), ('root', 0.5, 'sublinear')) AS t(series, slope, growth)")
 def growth_slope(spark, sf):
     points = spark.range(4).select((F.pow(F.lit(2.0), F.col("id") + 4)).alias("x"))
     rows = points.select(F.lit("flat").alias("series"), "x", F.lit(7.0).alias("y")).unionByName(points.select(F.lit("linear").alias("series"), "x", (3 * F.col("x")).alias("y")))
