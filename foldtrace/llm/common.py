@@ -27,7 +27,7 @@ def filled(text: str | Column) -> Column:
 _calls = itertools.count(1)
 
 
-def _tidy(sc, every: int = 6) -> None:
+def _tidy(sc, every: int = 3) -> None:
     """Spark's cleaner removes shuffle and checkpoint files once the driver has collected what refers to them, which
     by itself it does every half hour: in a chain of many jobs it is asked to now and then."""
     if next(_calls) % every == 0:
@@ -54,7 +54,20 @@ def frozen(df: DataFrame) -> DataFrame:
     _tidy(sc)
     if not spark.conf.get("spark.checkpoint.dir", None) and sc._jsc.sc().getCheckpointDir().isEmpty():
         sc.setCheckpointDir(tempfile.mkdtemp(prefix="checkpoints-"))
-    return df.checkpoint()
+    return _gathered(df.checkpoint())
+
+
+def _gathered(df: DataFrame, least: int = 24, part_bytes: int = 16 << 20) -> DataFrame:
+    """A checkpointed table, read by no more tasks than its size is worth: many jobs over small tables would
+    otherwise write a shuffle file for every small part each time."""
+    rdd = df._jdf.queryExecution().analyzed().rdd()
+    parts = rdd.getNumPartitions()
+    if parts <= 2 * least or rdd.getCheckpointFile().isEmpty():
+        return df
+    path = df.sparkSession._jvm.org.apache.hadoop.fs.Path(rdd.getCheckpointFile().get())
+    size = path.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).getContentSummary(path).getLength()
+    want = max(least, -(-size // part_bytes))
+    return df.coalesce(int(want)) if 2 * want <= parts else df
 
 
 def partitions(spark: SparkSession) -> int:

@@ -23,18 +23,22 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     """edges (u, v) of long ids -> node, component (smallest id reachable), for all nodes with an edge to another.
 
     Each round gives the ends of an edge, and the nodes their labels name, the smaller label of the two, and then
-    every node the label of its label; rounds grow with the logarithm of the longest path."""
+    every node the label of its label; rounds grow with the logarithm of the longest path, and the first round that
+    changes nothing is the last."""
     edges = frozen(edges.select("u", "v").filter("u <> v").distinct())
     start = edges.withColumn("m", F.least("u", "v"))
-    labels = frozen(_both(start, ("u", "m"), ("v", "m")).groupBy("node").agg(F.min("component").alias("component")))
+    labels = _both(start, ("u", "m"), ("v", "m")).groupBy("node").agg(F.min("component").alias("component"))
+    labels = frozen(labels.withColumn("moved", F.lit(True)))
     for _ in range(max_rounds):
-        at = unplaced(labels, "node")
+        at = unplaced(labels, "node").select("node", "component")
         open_ = unplaced(edges, "u", "v").join(at.toDF("u", "lu"), "u").join(at.toDF("v", "lv"), "v").filter("lu <> lv")
-        open_ = frozen(open_.withColumn("m", F.least("lu", "lv")))
-        if open_.isEmpty():
-            return labels
-        told = _both(open_, ("u", "m"), ("v", "m"), ("lu", "m"), ("lv", "m")).unionByName(labels)
-        new = told.groupBy("node").agg(F.min("component").alias("component"))
-        jump = unplaced(new, "node").toDF("component", "further")
-        labels = frozen(unplaced(new, "component").join(jump, "component", "left").select("node", F.least("component", "further").alias("component")))
+        told = _both(open_.withColumn("m", F.least("lu", "lv")), ("u", "m"), ("v", "m"), ("lu", "m"), ("lv", "m"))
+        told = told.withColumn("old", F.lit(None).cast("long")).unionByName(labels.select("node", "component", F.col("component").alias("old")))
+        new = told.groupBy("node").agg(F.min("component").alias("component"), F.max("old").alias("old"))
+        jump = unplaced(new, "node").select(F.col("node").alias("component"), F.col("component").alias("further"))
+        best = F.least("component", "further")
+        labels = unplaced(new, "component").join(jump, "component", "left").select("node", best.alias("component"), (best != F.col("old")).alias("moved"))
+        labels = frozen(labels)
+        if labels.filter("moved").isEmpty():
+            return labels.drop("moved")
     raise RuntimeError(f"components did not settle in {max_rounds} rounds")
