@@ -10,6 +10,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from foldtrace.functions.ship import ship
 from foldtrace.llm.common import frozen, table
 from foldtrace.llm.decontam import decontaminate
 from foldtrace.llm.forest import link_near_duplicates
@@ -30,6 +31,7 @@ def _recounted(docs: DataFrame, like: DataFrame) -> DataFrame:
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents whose perplexity under the model of trusted text is within their language's limit."""
+    ship(spark)
     verdict = classify(docs.select("doc_id", "text", "lang"), table(spark, sf_dir, "labels"))
     bad = verdict.filter(~F.col("kept")).select("doc_id")
     return _without(docs, bad).filter(F.col("text").isNotNull() & (F.col("text") != ""))
@@ -49,6 +51,7 @@ def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The first document of each class of near copies (five words, 0.8); one row of rows that repeat an id and text."""
+    ship(spark)
     classes = link_near_duplicates(docs.select("doc_id", "text"))
     left = _without(docs, classes.filter(~F.col("kept")).select("doc_id"))
     again = left.groupBy("doc_id", F.xxhash64("text").alias("k")).agg(F.count("*").alias("n")).filter("n > 1 and doc_id is not null")
@@ -60,11 +63,13 @@ def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def benchmark_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents without passages of test items; documents that are mostly such passages go."""
+    ship(spark)
     return _recounted(decontaminate(docs, table(spark, sf_dir, "benchmark")), docs)
 
 
 def packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """All remaining documents in windows of 2048 tokens."""
+    ship(spark)
     return pack(docs)
 
 
