@@ -9,7 +9,7 @@ Shards hold at most ``shard_rows`` rows each and are broadcast; documents are sc
 after the other, never shuffled, and their partial log probabilities add up.
 
 A document is rejected if its perplexity is over its language's threshold: the geometric mean of a high
-quantile of the trusted documents and a low quantile of the distrusted ones, or, where a language has too
+quantile of the trusted documents (those of one half, under a model of the other) and a low quantile of the distrusted ones, or, where a language has too
 few of either, those of all languages.
 
 A text of few bytes says little: its mean log probability is drawn towards that of all trusted text as if
@@ -67,21 +67,22 @@ def _pieces(texts: list[str | None], order: int, chunk: int = CHUNK) -> Iterator
 
 
 def count_grams(texts: DataFrame, order: int) -> DataFrame:
-    """gram, n over a table of one text column."""
+    """gram, n, n_even over a table of text and even (a boolean): all counts, and those of the rows with even."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in in_slices(batches, 1024):
-            for grams, _, _ in _pieces(batch.column(0).to_pylist(), order):
-                found, n = np.unique(grams, return_counts=True)
-                yield pa.RecordBatch.from_arrays([pa.array(found.astype(np.int64)), pa.array(n.astype(np.int64))], names=["gram", "n"])
+            even = np.array(batch.column(1).to_pylist(), dtype=bool)
+            for grams, owner, first in _pieces(batch.column(0).to_pylist(), order):
+                mark = np.repeat(even[owner], np.diff(np.append(first, len(grams))))
+                found, place, n = np.unique(grams, return_inverse=True, return_counts=True)
+                part = np.bincount(place[mark], minlength=len(found))
+                yield pa.RecordBatch.from_arrays([pa.array(x.astype(np.int64)) for x in (found, n, part)], names=["gram", "n", "n_even"])
 
-    return texts.mapInArrow(run, "gram bigint, n bigint").groupBy("gram").agg(F.sum("n").alias("n"))
+    return texts.select("text", "even").mapInArrow(run, "gram bigint, n bigint, n_even bigint").groupBy("gram").agg(F.sum("n").alias("n"), F.sum("n_even").alias("n_even"))
 
 
-def _discounts(counts: DataFrame) -> tuple[float, float, float]:
+def _discounts(n1: int, n2: int, n3: int, n4: int) -> tuple[float, float, float]:
     """For counts of one, two, and three or more, from the counts of counts."""
-    r = counts.agg(*[F.count(F.when(F.col("n") == k, 1)).alias(f"n{k}") for k in (1, 2, 3, 4)]).head()
-    n1, n2, n3, n4 = (r[f"n{k}"] for k in (1, 2, 3, 4))
     if not n1 or not n2:
         return 0.5, 0.5, 0.5
     y = n1 / (n1 + 2 * n2)
@@ -90,34 +91,44 @@ def _discounts(counts: DataFrame) -> tuple[float, float, float]:
 
 
 def train(texts: DataFrame, order: int = 5) -> DataFrame:
-    """kind, key, value: for kind 1..order the natural log of the n-gram's probability, for kind -1..-(order-1)
-    the log of the context's back-off weight. Kind 1 has all 256 bytes."""
-    spark = texts.sparkSession
-    counts = {order: frozen(count_grams(texts, order))}
+    """The model of all rows of a text column: kind, key, value."""
+    grams = count_grams(texts.select("text", F.lit(False).alias("even")), order)
+    return models_of(grams.select(F.lit(0).alias("m"), "gram", "n"), order).drop("m")
+
+
+def models_of(grams: DataFrame, order: int) -> DataFrame:
+    """From counts (m, gram, n) of one or two models m (0, 1): m, kind, key, value, for kind 1..order the natural log of
+    the n-gram's probability, for kind -1..-(order-1) the log of the context's back-off weight. Kind 1 has all 256 bytes."""
+    spark = grams.sparkSession
+    level = grams.select("m", "gram", "n")
+    every = level.select("m", F.lit(order).alias("kind"), "gram", "n")
     for n in range(order - 1, 0, -1):  # in how many different places of the next order an n-gram stands
-        counts[n] = frozen(counts[n + 1].groupBy(F.col("gram").bitwiseAND(256**n - 1).alias("gram")).agg(F.count("*").alias("n")))
+        level = level.groupBy("m", F.col("gram").bitwiseAND(256**n - 1).alias("gram")).agg(F.count("*").alias("n"))
+        every = every.unionByName(level.select("m", F.lit(n).alias("kind"), "gram", "n"))
+    every = frozen(every)
+    of = every.groupBy("m", "kind").agg(*[F.count(F.when(F.col("n") == k, 1)).alias(f"n{k}") for k in (1, 2, 3, 4)])
+    found = {(r["m"], r["kind"]): _discounts(r["n1"], r["n2"], r["n3"], r["n4"]) for r in of.collect()}  # a row a model and order
     model = prob = None
     for n in range(1, order + 1):
-        d1, d2, d3 = _discounts(counts[n])
+        counts = every.filter(F.col("kind") == n).select("m", "gram", "n")
+        both = [found.get((m, n), (0.5, 0.5, 0.5)) for m in (0, 1)]
+        d1, d2, d3 = (F.when(F.col("m") == 0, x).otherwise(y) for x, y in zip(*both, strict=True))
+        cut = F.when(F.col("n") == 1, d1).when(F.col("n") == 2, d2).otherwise(d3)
         ctx = F.shiftright("gram", 8)
-        stats = counts[n].groupBy(ctx.alias("ctx")).agg(
-            F.sum("n").alias("total"),
-            (d1 * F.count(F.when(F.col("n") == 1, 1)) + d2 * F.count(F.when(F.col("n") == 2, 1)) + d3 * F.count(F.when(F.col("n") >= 3, 1))).alias("mass"),
-        )
-        less = F.col("n") - F.when(F.col("n") == 1, d1).when(F.col("n") == 2, d2).otherwise(d3)
+        stats = counts.groupBy("m", ctx.alias("ctx")).agg(F.sum("n").alias("total"), F.sum(cut).alias("mass"))
+        less = F.greatest(F.col("n") - cut, F.lit(0.0))
         if n == 1:
-            base = spark.range(256).select(F.col("id").alias("gram"), F.lit(0).cast("long").alias("ctx"))
-            own = base.join(F.broadcast(counts[1]), "gram", "left").join(F.broadcast(stats), "ctx", "left")  # 256 rows at most
-            p = F.coalesce(F.greatest(less, F.lit(0.0)) / F.col("total"), F.lit(0.0)) + F.coalesce(F.col("mass") / F.col("total"), F.lit(1.0)) / 256
-            prob = frozen(own.select("gram", p.alias("p")))
+            base = spark.range(256).select(F.explode(F.array(F.lit(0), F.lit(1))).alias("m"), F.col("id").alias("gram"), F.lit(0).cast("long").alias("ctx"))
+            own = base.join(F.broadcast(counts), ["m", "gram"], "left").join(F.broadcast(stats), ["m", "ctx"], "left")  # 512 rows at most
+            p = F.coalesce(less / F.col("total"), F.lit(0.0)) + F.coalesce(F.col("mass") / F.col("total"), F.lit(1.0)) / 256
+            prob = frozen(own.select("m", "gram", p.alias("p")))
         else:
-            lower = prob.select(F.col("gram").alias("suffix"), F.col("p").alias("lower"))
-            own = counts[n].withColumns({"ctx": ctx, "suffix": F.col("gram").bitwiseAND(256 ** (n - 1) - 1)}).join(stats, "ctx").join(lower, "suffix")
-            p = F.greatest(less, F.lit(0.0)) / F.col("total") + F.col("mass") / F.col("total") * F.col("lower")
-            prob = frozen(own.select("gram", p.alias("p")))
-            weights = stats.select(F.lit(1 - n).alias("kind"), F.col("ctx").alias("key"), F.log(F.col("mass") / F.col("total")).alias("value"))
+            lower = prob.select("m", F.col("gram").alias("suffix"), F.col("p").alias("lower"))
+            own = counts.withColumns({"ctx": ctx, "suffix": F.col("gram").bitwiseAND(256 ** (n - 1) - 1)}).join(stats, ["m", "ctx"]).join(lower, ["m", "suffix"])
+            prob = frozen(own.select("m", "gram", (less / F.col("total") + F.col("mass") / F.col("total") * F.col("lower")).alias("p")))
+            weights = stats.select("m", F.lit(1 - n).alias("kind"), F.col("ctx").alias("key"), F.log(F.col("mass") / F.col("total")).alias("value"))
             model = weights if model is None else model.unionByName(weights)
-        rows = prob.select(F.lit(n).alias("kind"), F.col("gram").alias("key"), F.log("p").alias("value"))
+        rows = prob.select("m", F.lit(n).alias("kind"), F.col("gram").alias("key"), F.log("p").alias("value"))
         model = rows if model is None else model.unionByName(rows)
     return frozen(model)
 
@@ -217,15 +228,25 @@ def classify(
     toxic = F.coalesce(F.col("toxic"), F.lit(0)) if "toxic" in labels.columns else F.lit(0)
     marks = labels.filter(F.col("doc_id").isNotNull()).groupBy("doc_id").agg(F.min(F.when((F.col("quality") == 1) & (toxic == 0), 1).when(F.col("quality") == 0, 0).otherwise(2)).alias("mark"))
     marks = frozen(marks)
-    trusted = rows_with(docs.select("doc_id", "text"), marks.filter("mark = 1").select("doc_id")).select("text")
-    model = train(trusted, order)
+    good = marks.filter("mark = 1").select("doc_id")
+    even = F.pmod(F.xxhash64("doc_id"), F.lit(2)) == 0
+    grams = count_grams(rows_with(docs.select("doc_id", "text"), good).withColumn("even", even), order)
+    each = F.explode(F.array(F.struct(F.lit(0).alias("m"), F.col("n")), F.struct(F.lit(1).alias("m"), F.col("n_even").alias("n")))).alias("x")
+    models = models_of(grams.select("gram", each).filter("x.n > 0").select("x.m", "gram", "x.n"), order)
+    model, half = (models.filter(F.col("m") == m).drop("m") for m in (0, 1))
     lang = F.coalesce(F.col("lang"), F.lit(""))
     plain = docs.select("doc_id", lang.alias("lang"), "text")
     scored = frozen(score(plain, model, "text", order, shard_rows))
+    # trusted documents look better to a model that has seen them: their quantile is that of one half of them under
+    # the model of the other half
+    unseen = rows_with(plain, good.filter(~even))
+    unseen = frozen(score(unseen, half, "text", order, shard_rows))
     usual = scored.join(marks.filter("mark = 1"), "doc_id", "left_semi").agg((F.sum("log_prob") / F.sum("n_bytes")).alias("m")).head()["m"] or 0.0
     mean_log = (F.col("log_prob") + prior_bytes * usual) / (F.col("n_bytes") + prior_bytes)
     scored = scored.withColumn("perplexity", F.when(F.col("n_bytes") > 0, F.exp(-mean_log)))
-    seen = scored.join(marks, "doc_id").filter(F.col("perplexity").isNotNull())
+    unseen = unseen.withColumn("perplexity", F.when(F.col("n_bytes") > 0, F.exp(-mean_log))).withColumn("mark", F.lit(1))
+    bad = scored.join(marks.filter("mark = 0"), "doc_id")
+    seen = unseen.select("lang", "perplexity", "mark").unionByName(bad.select("lang", "perplexity", "mark")).filter(F.col("perplexity").isNotNull())
     cut = [
         F.percentile_approx(F.when(F.col("mark") == 1, F.col("perplexity")), trusted_quantile, 10000).alias("hi"),
         F.percentile_approx(F.when(F.col("mark") == 0, F.col("perplexity")), distrusted_quantile, 10000).alias("lo"),
