@@ -168,7 +168,7 @@ def link_near_duplicates(
     depth: int | None = None,
     deepest: int = 8,
     small: int = 32,
-    max_rounds: int = 3,
+    max_rounds: int = 2,
 ) -> DataFrame:
     """doc_id, n_shingles, component_id, kept: one row a document."""
     depth = depth or (5 if percent >= 85 else 4)
