@@ -7,9 +7,12 @@ longest prefixes. Regions begin at ``depth`` values and go down to ``deepest``:
 1. Every node gets the first node of each of its regions, at both depths, as a candidate (a star over a
    region, never its pairs). The candidate found in most regions is confirmed first.
 2. Candidates that would join two components found so far are confirmed next.
-3. Where a region still holds several components, it is searched further: as a whole if it has at most
-   ``small`` nodes, else by its parts at the deeper prefix, and by further stars around other nodes; only
-   pairs across components are candidates.
+3. Where a region still holds several components, it is searched further; only pairs across components are
+   candidates. A region of at most ``small`` nodes is searched as a whole. Larger ones first get stars around
+   other nodes, for ``max_rounds`` rounds at most, which join what is dense.
+4. The nodes of large regions that are still mixed are searched without loss (``overlaps``): two sets that are
+   similar enough share a shingle among the rarest few of each, and pairs that do are confirmed. Documents
+   with a long passage in common share only frequent shingles, so they don't meet there.
 
 A link is confirmed on the whole sets of both texts. Texts of nodes with candidates are shuffled by
 candidate, in groups of bounded size with the first node's text sent to each. With the default 20 trees of
@@ -158,6 +161,58 @@ def confirm(pairs: DataFrame, texts: DataFrame, words: int, percent: int, group:
     return ready.mapInArrow(run, "u bigint, v bigint")
 
 
+def overlaps(nodes: DataFrame, words: int, percent: int, buckets: int = 1 << 18) -> DataFrame:
+    """nodes (doc_id, c, text) -> a, b (a > b): all pairs of different c whose sets can be similar enough.
+
+    Each set is put into one order of all shingles, the rarest first. Sets x and y that are no less similar than
+    the limit have at least need = percent * (x + y) / (100 + percent) shingles in common, so the first of these
+    lies before place x - need + 1 in x and y - need + 1 in y. The smaller set is entered under its first shingles,
+    as many as an equal one asks for, the larger one looked up under as many as any asks for. The order is by
+    counts in buckets; any order is without loss, only the number of pairs depends on it. Pairs inside one c
+    aren't formed: per shingle, what lies outside the commonest c meets the rest."""
+    spark = nodes.sparkSession
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        keys, n = _WordKeys(), np.zeros(buckets, dtype=np.int64)
+        for batch in in_slices(batches):
+            for s in shingle_sets(batch.column(0).to_pylist(), words, keys):
+                n += np.bincount((s % np.uint64(buckets)).astype(np.int64), minlength=buckets)
+        at = np.flatnonzero(n)
+        yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(n[at])], names=["bucket", "n"])
+
+    counted = nodes.select("text").mapInArrow(count, "bucket bigint, n bigint").groupBy("bucket").agg(F.sum("n").alias("n")).toArrow()
+    often = np.zeros(buckets, dtype=np.int64)
+    often[counted.column("bucket").to_numpy()] = counted.column("n").to_numpy()
+    shared = spark.sparkContext.broadcast(often)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        keys = _WordKeys()
+        for batch in in_slices(batches):
+            cols: list[list[np.ndarray]] = [[] for _ in range(5)]
+            ids, cs = batch.column(0).to_pylist(), batch.column(1).to_pylist()
+            for a, c, s in zip(ids, cs, shingle_sets(batch.column(2).to_pylist(), words, keys), strict=True):
+                n = len(s)
+                first = s[np.lexsort((s, shared.value[(s % np.uint64(buckets)).astype(np.int64)]))][: n + 1 + -percent * n // 100]
+                for col, x in zip(cols, (first.view(np.int64), a, c, n, np.arange(len(first))), strict=True):
+                    col.append(np.broadcast_to(np.asarray(x, dtype=np.int64), len(first)))
+            joined = [pa.array(np.concatenate(c) if c else np.zeros(0, dtype=np.int64)) for c in cols]
+            yield pa.RecordBatch.from_arrays(joined, names=["key", "a", "c", "n", "at"])
+
+    rows = frozen(nodes.select("doc_id", "c", "text").mapInArrow(run, "key bigint, a bigint, c bigint, n bigint, at bigint"))
+    most = rows.groupBy("key", "c").agg(F.count("*").alias("k")).groupBy("key").agg(F.max_by("c", F.struct("k", "c")).alias("top"), F.count("*").alias("cs"))
+    rows = frozen(unplaced(rows, "key").join(unplaced(most.filter("cs > 1").select("key", "top"), "key"), "key").withColumn("minor", F.col("c") != F.col("top")).drop("top"))
+    entered = rows.filter(f"at <= n + floor(-2 * {percent} * n / {100 + percent})")
+    other = rows.toDF("key", "b", "cb", "nb", "bt", "mb")
+    need = f"ceil({percent} * (n + nb) / {100 + percent})"
+    meet = f"c <> cb and n <= nb and 100 * n >= {percent} * nb and at <= n - {need} and bt <= nb - {need}"
+    out = None
+    for left, right in ((entered.filter("minor"), other), (entered.filter("not minor"), other.filter("mb"))):
+        pairs = unplaced(left, "key").join(unplaced(right, "key"), "key").filter(meet)
+        pairs = pairs.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b"))
+        out = pairs if out is None else out.unionByName(pairs)
+    return out.distinct()
+
+
 def link_near_duplicates(
     docs: DataFrame,
     id_col: str = "doc_id",
@@ -243,6 +298,15 @@ def link_near_duplicates(
         if not attempt(pairs):
             break
 
+    # a deeper region lies inside one of the same tree at the first depth
+    marked = unplaced(near, "a").join(unplaced(where.toDF("a", "c"), "a"), "a", "left").withColumn("c", F.coalesce("c", "a"))
+    mixed = marked.groupBy("key").agg(F.min("c").alias("c0"), F.max("c").alias("c1")).filter("c0 < c1").select("key")
+    mixed = mixed.join(near_regions.filter(F.col("size") > small).select("key"), "key")
+    open_ = frozen(unplaced(marked, "key").join(unplaced(mixed, "key"), "key").select(F.col("a").alias("doc_id"), "c").distinct())
+    if not open_.isEmpty():
+        dense = rows_with(texts, open_.select("doc_id"))
+        attempt(overlaps(frozen(unplaced(dense, "doc_id").join(unplaced(open_, "doc_id"), "doc_id").select("doc_id", "c", "text")), words, percent))
+
     marked = base.join(unplaced(sets, "s1", "s2"), ["s1", "s2"], "left")
     # rows of one id with several sets tie these sets together
     ties = marked.filter("rep is not null and rep <> doc_id").select(F.col("doc_id").alias("u"), F.col("rep").alias("v"))

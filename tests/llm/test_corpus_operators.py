@@ -68,6 +68,36 @@ def test_a_large_group_and_chains(make, prose):
     assert got == want
 
 
+def test_near_copies_in_a_dense_region(make, prose):
+    """1,100 documents with one passage, all pairs at 0.7 to 0.77; every eighth has a near copy at 0.8 to 0.82."""
+    passage, texts = prose(300, 3).split(), []
+    for k in range(1_100):
+        own = prose(44 + k % 12, 1_000 + k).split()
+        if k % 8 == 1:
+            own = [*texts[-1].split()[300 : 300 + 20 + k % 3], *own][:50]
+        texts.append(" ".join([*passage, *own]))
+    want, sizes = _classes(list(enumerate(texts)), 5, 80)
+    assert len(set(want.values())) > 900 and len(set(want.values())) < 1_000
+    got = {r.doc_id: r.component_id for r in forest.link_near_duplicates(make(texts)).collect()}
+    assert got == want
+
+
+def test_overlaps_miss_no_pair(spark, prose):
+    import random
+
+    rng, texts = random.Random(5), []
+    for k in range(60):
+        words = prose(40, 7).split() if k % 3 else prose(60, 8).split()
+        at = rng.randrange(len(words))
+        texts.append(" ".join([*words[:at], *prose(rng.randint(0, 8), 300 + k).split(), *words[at + rng.randint(0, 8) :]]))
+    keys = forest._WordKeys()
+    sets = [set(s.tolist()) for s in forest.shingle_sets(texts, 3, keys)]
+    want = {(a, b) for a in range(60) for b in range(a) if 100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b]) and a % 5 != b % 5}
+    nodes = spark.createDataFrame([(k, k % 5, t) for k, t in enumerate(texts)], "doc_id bigint, c bigint, text string")
+    for buckets in (1 << 18, 7):
+        assert want and want <= {(r.a, r.b) for r in forest.overlaps(nodes, 3, 80, buckets).collect()}
+
+
 def test_near_copies_at_the_edge(spark, make, clashing, prose):
     long = " ".join(f"w{k}" for k in range(60_000))
     texts = [None, "", "  ", "one", "ONE", "a b", "a b", long, long + " end", "x"]
