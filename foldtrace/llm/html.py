@@ -7,7 +7,8 @@
    page, is the root; a class is valid if its outermost tokens open inside one slot of another class, and valid
    classes nest by that slot into the host's template. A slot is the text right under a token; its size, its
    links and whether it ever changes are known from step 1.
-3. The main slot is the deepest container of the root class that holds nearly all text outside of slots that
+3. The main slot is the deepest container that comes once in most pages, as the page itself does (pages without
+   html aren't counted, and odd pages don't undo a host's template), and holds nearly all text outside of slots that
    are chrome by their element (menus, forms, scripts, ...) or their name. Pages are read again and their
    text in the main slot is extracted block by block.
 
@@ -191,8 +192,11 @@ def deduce(tokens: list[dict]) -> dict:
     text = {t["token"]: 0 if t["chrome"] else max(0, t["chars"] - t["links"]) for t in tokens}
     total = sum(text.values())
     best = None
-    for t in classes.get(root, []):
+    n_pages = max((t.get("pages", 0) for t in tokens if t["token"] == "#page"), default=0)
+    for t in tokens:
         token = t["token"]
+        if class_of[token] != root and 2 * t.get("once", 0) <= n_pages:
+            continue
         tag = token.rpartition(">")[2].split(".")[0]
         if tag not in CONTAINER:
             continue
@@ -214,7 +218,8 @@ def templates(pages: DataFrame, support: float = 0.5) -> DataFrame:
         for batch in in_slices(batches):
             rows = []
             for page, host, page_html in zip(*(batch.column(k).to_pylist() for k in range(3)), strict=True):
-                rows += [(host, page, token, *v) for token, v in page_tokens(page_html or "").items()]
+                if page_html and page_html.strip():
+                    rows += [(host, page, token, *v) for token, v in page_tokens(page_html).items()]
             cols = list(zip(*rows, strict=True)) or [[]] * 9
             yield pa.RecordBatch.from_arrays(
                 [pa.array(list(c), t) for c, t in zip(cols, [pa.string(), pa.int64(), pa.string(), *[pa.int64()] * 4, pa.bool_(), pa.int64()], strict=True)],
@@ -227,6 +232,7 @@ def templates(pages: DataFrame, support: float = 0.5) -> DataFrame:
         F.sum(h.bitwiseAND(0xFFFFFFFF)).alias("sig1"),
         F.sum(F.shiftrightunsigned(h, 32)).alias("sig2"),
         F.count("*").alias("pages"),
+        F.count(F.when(F.col("n") == 1, 1)).alias("once"),
         F.sum("chars").alias("chars"),
         F.sum("links").alias("links"),
         F.max("chrome").alias("chrome"),
@@ -235,7 +241,7 @@ def templates(pages: DataFrame, support: float = 0.5) -> DataFrame:
     seen = frozen(seen)
     size = seen.filter("token = '#page'").select("host", F.col("pages").alias("host_pages"))
     common = seen.join(size, "host").filter(F.col("pages") >= support * F.col("host_pages"))
-    token = F.struct("token", "sig1", "sig2", "chars", "links", "chrome", "constant")
+    token = F.struct("token", "sig1", "sig2", "pages", "once", "chars", "links", "chrome", "constant")
     per_host = common.groupBy("host").agg(F.collect_list(token).alias("tokens"))
 
     def build(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

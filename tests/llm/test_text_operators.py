@@ -53,6 +53,16 @@ def test_pages_at_the_edge(spark):
     assert pages.extract(spark.createDataFrame([], PAGE)).count() == 0
 
 
+def test_odd_pages_leave_the_template(spark):
+    """Pages with none or two of the container and pages without html, among 40."""
+    page = "<body><div class=c1>x{k}</div><article>" + "<p>body of page {k} with its own words</p>" * 9 + "</article></body>"
+    given = [page.format(k=k) for k in range(40)] + [None, "", "<body><p>odd</p></body>", "<body><article><p>one</p></article><article><p>two</p></article></body>"]
+    rows = [(k, "http://h.example/", p) for k, p in enumerate(given)]
+    got = {r.page_id: r.text for r in pages.extract(spark.createDataFrame(rows, PAGE)).collect()}
+    assert all(got[k] == "\n\n".join([f"body of page {k} with its own words"] * 9) for k in range(40))
+    assert [got[k] for k in range(40, 44)] == ["", "", "odd", "one\n\ntwo"]
+
+
 def test_equal_vectors_make_classes():
     token = lambda t, sig, chars=0, chrome=False: {"token": t, "sig1": sig, "sig2": 0, "chars": chars, "links": 0, "chrome": chrome, "constant": False}
     made = pages.deduce([token("#page", 1), token(">body", 1), token(">body>nav", 1, 50, True), token(">body>nav>li", 2, 40, True), token(">body>article", 1), token(">body>article>p", 3, 500), token(">body>article>p>b", 4, 10)])
