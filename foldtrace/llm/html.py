@@ -9,8 +9,10 @@
    links and whether it ever changes are known from step 1.
 3. The main slot is the deepest container that comes once in most pages, as the page itself does (pages without
    html aren't counted, and odd pages don't undo a host's template), and holds nearly all text outside of slots that
-   are chrome by their element (menus, forms, scripts, ...) or their name. Pages are read again and their
-   text in the main slot is extracted block by block.
+   are constant, or chrome by their element (menus, forms, scripts, ...) or their name. A slot is constant if at
+   least three pages and half of the host's have it and nine tenths of these the same text, in all inline elements of its
+   block; a host with nothing else keeps its constant slots. Pages are read again and their text in the main slot is extracted block by
+   block, without constant slots.
 
 Templates hold the tokens of at least half of a host's pages, so they are bounded by a page's size; they are
 broadcast up to ``broadcast_hosts`` hosts, else joined by host.
@@ -24,6 +26,7 @@ from __future__ import annotations
 
 import html as entities
 import re
+import zlib
 from collections import defaultdict
 from collections.abc import Iterator
 
@@ -139,12 +142,12 @@ def page_tokens(page: str) -> dict[str, list]:
             slot[2] += len(text)
             slot[3] += len(text) if any(x[0] == "a" for x in reader.stack) else 0
             slot[4] = chrome or named
-            slot[5] = (slot[5] * 31 + sum(map(ord, text[:64])) + len(text)) % (1 << 40)
+            slot[5] = (slot[5] * 31 + zlib.crc32(text.encode("utf-8", "surrogatepass"))) % (1 << 40)
     return seen
 
 
-def blocks(page: str, main: str | None) -> list[str]:
-    """The text blocks of the main slot, in page order."""
+def blocks(page: str, main: str | None, fixed: frozenset[str] = frozenset()) -> list[str]:
+    """The text blocks of the main slot, in page order, without those of the slots in fixed."""
     out: dict[int, list[str]] = {0: [], 1: [], 2: []}  # strict; without the container; without chrome by name
     now: dict[int, list[str]] = {k: [] for k in out}
 
@@ -161,7 +164,7 @@ def blocks(page: str, main: str | None) -> list[str]:
             flush()
         elif kind == "text":
             _, path, chrome, named = reader.top
-            if chrome:
+            if chrome or path in fixed:
                 continue
             text = entities.unescape(what[0])
             within = inside is None or f"{path}>".startswith(inside)
@@ -175,6 +178,13 @@ def blocks(page: str, main: str | None) -> list[str]:
     return out[0] or out[1] or out[2]
 
 
+def block_of(path: str) -> str:
+    """The path without inline elements at its end: what belongs to one block of text."""
+    while path.rpartition(">")[2].split(".")[0] in INLINE:
+        path = path.rpartition(">")[0]
+    return path
+
+
 def deduce(tokens: list[dict]) -> dict:
     """A host's template from its tokens: classes, their parents, and the container of the main slot."""
     classes: dict[tuple, list[dict]] = defaultdict(list)
@@ -189,7 +199,11 @@ def deduce(tokens: list[dict]) -> dict:
         tops = {parent_path(t) for t in names if t != "#page" and parent_path(t) not in names}
         if key == root or len(tops) == 1:
             nested[key] = "" if key == root else tops.pop()
-    text = {t["token"]: 0 if t["chrome"] else max(0, t["chars"] - t["links"]) for t in tokens}
+    mixed = {block_of(t["token"]) for t in tokens if t["chars"] and not t["constant"]}
+    fixed = {t["token"] for t in tokens if t["constant"] and t["chars"] and block_of(t["token"]) not in mixed}
+    if not any(t["chars"] > t["links"] for t in tokens if not t["chrome"] and t["token"] not in fixed):
+        fixed = set()
+    text = {t["token"]: 0 if t["chrome"] or t["token"] in fixed else max(0, t["chars"] - t["links"]) for t in tokens}
     total = sum(text.values())
     best = None
     n_pages = max((t.get("pages", 0) for t in tokens if t["token"] == "#page"), default=0)
@@ -203,7 +217,7 @@ def deduce(tokens: list[dict]) -> dict:
         held = sum(n for other, n in text.items() if f"{other}>".startswith(f"{token}>"))
         if held >= 0.9 * total and total:
             best = max(best or (0, ""), (token.count(">"), token))
-    return {"main": best[1] if best else None, "classes": len(classes), "valid": len(nested)}
+    return {"main": best[1] if best else None, "fixed": sorted(fixed), "classes": len(classes), "valid": len(nested)}
 
 
 def host_of(url) -> F.Column:
@@ -211,7 +225,7 @@ def host_of(url) -> F.Column:
 
 
 def templates(pages: DataFrame, support: float = 0.5) -> DataFrame:
-    """host, main (path of the main slot's container, or null), n_classes, n_valid over pages of page_id, host, html."""
+    """host, main (path of the main slot's container, or null), fixed (paths of constant slots), n_classes, n_valid over pages of page_id, host, html."""
     schema = "host string, page bigint, token string, n bigint, first bigint, chars bigint, links bigint, chrome boolean, shown bigint"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -228,7 +242,8 @@ def templates(pages: DataFrame, support: float = 0.5) -> DataFrame:
 
     h = F.xxhash64("page", "n")
     seen = pages.select("page_id", "host", "html").mapInArrow(run, schema).filter("n > 0")
-    seen = seen.groupBy("host", "token").agg(
+    # pages with one text of a slot are counted first: the commonest text's share says whether the slot is constant
+    seen = seen.groupBy("host", "token", "shown").agg(
         F.sum(h.bitwiseAND(0xFFFFFFFF)).alias("sig1"),
         F.sum(F.shiftrightunsigned(h, 32)).alias("sig2"),
         F.count("*").alias("pages"),
@@ -236,8 +251,10 @@ def templates(pages: DataFrame, support: float = 0.5) -> DataFrame:
         F.sum("chars").alias("chars"),
         F.sum("links").alias("links"),
         F.max("chrome").alias("chrome"),
-        (F.min("shown") == F.max("shown")).alias("constant"),
     )
+    added = [F.sum(c).alias(c) for c in ("sig1", "sig2", "once", "chars", "links")]
+    seen = seen.groupBy("host", "token").agg(*added, F.sum("pages").alias("pages"), F.max("pages").alias("same"), F.max("chrome").alias("chrome"))
+    seen = seen.withColumn("constant", (F.col("pages") >= 3) & (10 * F.col("same") >= 9 * F.col("pages"))).drop("same")
     seen = frozen(seen)
     size = seen.filter("token = '#page'").select("host", F.col("pages").alias("host_pages"))
     common = seen.join(size, "host").filter(F.col("pages") >= support * F.col("host_pages"))
@@ -248,11 +265,11 @@ def templates(pages: DataFrame, support: float = 0.5) -> DataFrame:
         for batch in batches:
             made = [deduce(t) for t in batch.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array([m["main"] for m in made], pa.string()), *[pa.array([m[k] for m in made], pa.int32()) for k in ("classes", "valid")]],
-                names=["host", "main", "n_classes", "n_valid"],
+                [batch.column(0), pa.array([m["main"] for m in made], pa.string()), pa.array([m["fixed"] for m in made], pa.list_(pa.string())), *[pa.array([m[k] for m in made], pa.int32()) for k in ("classes", "valid")]],
+                names=["host", "main", "fixed", "n_classes", "n_valid"],
             )
 
-    return per_host.mapInArrow(build, "host string, main string, n_classes int, n_valid int")
+    return per_host.mapInArrow(build, "host string, main string, fixed array<string>, n_classes int, n_valid int")
 
 
 def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", broadcast_hosts: int = 100_000) -> DataFrame:
@@ -260,15 +277,15 @@ def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", htm
     rows = pages.select(F.col(id_col).cast("long").alias("page_id"), F.col(url_col).alias("url"), host_of(F.col(url_col)).alias("host"), F.col(html_col).alias("html"))
     made = frozen(templates(rows).withColumn("host_key", F.xxhash64("host")))
     if made.count() <= broadcast_hosts:
-        joined = rows.join(F.broadcast(made.select("host", "main")), "host", "left")
+        joined = rows.join(F.broadcast(made.select("host", "main", "fixed")), "host", "left")
     else:
-        joined = rows.withColumn("host_key", F.xxhash64("host")).join(unplaced(made.select("host_key", "main"), "host_key"), "host_key", "left")
+        joined = rows.withColumn("host_key", F.xxhash64("host")).join(unplaced(made.select("host_key", "main", "fixed"), "host_key"), "host_key", "left")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in in_slices(batches):
-            text = ["\n\n".join(blocks(page or "", main)) for page, main in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True)]
+            text = ["\n\n".join(blocks(page or "", main, frozenset(fixed or ()))) for page, main, fixed in zip(*(batch.column(k).to_pylist() for k in (2, 3, 4)), strict=True)]
             yield pa.RecordBatch.from_arrays(
                 [batch.column(0), batch.column(1), pa.array(text, pa.string()), pa.array([len(t) for t in text], pa.int64())], names=["page_id", "url", "text", "n_chars"]
             )
 
-    return joined.select("page_id", "url", "html", "main").mapInArrow(run, "page_id bigint, url string, text string, n_chars bigint")
+    return joined.select("page_id", "url", "html", "main", "fixed").mapInArrow(run, "page_id bigint, url string, text string, n_chars bigint")

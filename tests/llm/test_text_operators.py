@@ -63,6 +63,16 @@ def test_odd_pages_leave_the_template(spark):
     assert [got[k] for k in range(40, 44)] == ["", "", "odd", "one\n\ntwo"]
 
 
+def test_constant_slots_are_left_out(spark):
+    """A menu and an advert with neutral names, the same on every page, one inside the article."""
+    page = "<body><div class=c7>home products about us and much more of it</div><article><p>text {k} of this page<div class=box>buy the thing now</div><p>end {k}</article></body>"
+    rows = [(k, "http://h.example/", page.format(k=k)) for k in range(20)]
+    rows += [(20 + k, "http://same.example/", "<body><p>all pages alike</p></body>") for k in range(5)]
+    got = {r.page_id: r.text for r in pages.extract(spark.createDataFrame(rows, PAGE)).collect()}
+    assert all(got[k] == f"text {k} of this page\n\nend {k}" for k in range(20))
+    assert all(got[k] == "all pages alike" for k in range(20, 25))
+
+
 def test_equal_vectors_make_classes():
     token = lambda t, sig, chars=0, chrome=False: {"token": t, "sig1": sig, "sig2": 0, "chars": chars, "links": 0, "chrome": chrome, "constant": False}
     made = pages.deduce([token("#page", 1), token(">body", 1), token(">body>nav", 1, 50, True), token(">body>nav>li", 2, 40, True), token(">body>article", 1), token(">body>article>p", 3, 500), token(">body>article>p>b", 4, 10)])
