@@ -3,9 +3,9 @@ DataFrame functions only.
 
 A line is compared by the 64-bit hash of its trimmed text inside its host. Per host, the pages that hold
 a line are counted (each page once) and divided by all pages of the host; a line above ``ratio`` that at
-least ``min_pages`` pages hold is dropped from every page of that host. A page that would lose more than
-``max_loss`` of its non-blank characters is left whole: it is a copy of a page, not a page with
-boilerplate, and belongs to the near-duplicate operators.
+least ``min_pages`` pages hold is dropped from every page of that host. A page all of whose lines would go
+is left whole: so are the copies of a page that has many, which belong to the near-duplicate operators.
+Every other page loses its boilerplate lines, however much of it they are.
 
 At most (mean distinct lines a page) / ratio lines of a host can be boilerplate, so a host's list is
 bounded however many pages it has. The lists are broadcast below ``broadcast_lines`` entries, else joined
@@ -45,7 +45,6 @@ def drop_boilerplate(
     text_col: str = "text",
     ratio: float = 0.05,
     min_pages: int = 5,
-    max_loss: float = 0.5,
     broadcast_lines: int = 500_000,
     report: bool = True,
 ) -> DataFrame:
@@ -61,10 +60,9 @@ def drop_boilerplate(
     lines = F.split("text", "\n")
     kept = F.filter(lines, lambda x: (F.trim(x) == "") | ~F.array_contains("drop", F.xxhash64(F.trim(x))))
     joined = joined.withColumn("kept", F.when(F.col("drop").isNull(), lines).otherwise(kept))
-    solid = lambda c: F.char_length(F.regexp_replace(c, r"\s", ""))
     text = F.array_join("kept", "\n")
     fewer = F.size("kept") < F.size(lines)
-    whole = F.col("text").isNull() | ~fewer | (solid(text) < (1 - max_loss) * solid(F.col("text")))
+    whole = F.col("text").isNull() | ~fewer | ~F.exists("kept", lambda x: F.trim(x) != "")
     joined = joined.withColumn("whole", whole)
     n_lines = F.when(F.col("text").isNull(), 0).otherwise(F.size(lines))
     n_dropped = F.when(F.col("whole"), 0).otherwise(F.size(lines) - F.size("kept"))

@@ -88,6 +88,13 @@ def test_boilerplate_goes_and_content_stays(make):
     assert all(out[k].text == f"own line {k}\n\nmore of {k} " + "x" * 30 and out[k].n_dropped == 1 and out[k].n_lines == 4 for k in range(40))
 
 
+def test_short_pages_lose_their_boilerplate(make):
+    """The site line is most of the page, but the page has a line of its own."""
+    site = "this line is on all the pages of the site and long"
+    got = [r.text for r in lines.drop_boilerplate(make([f"own {k}\n{site}" for k in range(20)] + [site])).collect()]
+    assert sorted(got) == sorted([f"own {k}" for k in range(20)] + [site])
+
+
 def test_copies_of_a_page_are_left_whole(make):
     texts = ["the same\npage as\nothers"] * 30 + [f"another {k}" for k in range(30)]
     assert lines.drop_boilerplate(make(texts)).filter("n_dropped > 0").count() == 0
