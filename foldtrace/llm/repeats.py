@@ -199,7 +199,7 @@ def _order_groups(docs: DataFrame, units: DataFrame, least: int, batch_bytes: in
 def find_repeats(docs: DataFrame, least: int = 400, fine: int = 32, group_units: int = 512, batch_bytes: int = 1 << 20) -> DataFrame:
     """doc, twin, start, stop: byte ranges of repeated strings, of documents (doc, twin, text), overlapping."""
     spans = None
-    units = first_units(docs, least)
+    units = frozen(first_units(docs, least))
     for step in (fine, 1, 0):
         groups = units.groupBy("key").agg(F.sum("weight").alias("n"), F.min("content").alias("c0"), F.max("content").alias("c1")).filter("n > 1")
         hit = frozen(unplaced(units, "key").join(unplaced(groups.select("key", "c0", "c1"), "key"), "key"))
@@ -220,7 +220,7 @@ def find_repeats(docs: DataFrame, least: int = 400, fine: int = 32, group_units:
         many = frozen(kinds.filter(F.col("width") > group_units).drop("width"))
         if step == 0 or many.isEmpty():
             break
-        units = finer_units(docs, many, least, step)
+        units = frozen(finer_units(docs, many, least, step))
     return spans
 
 
