@@ -245,8 +245,7 @@ def test_packed_pieces_are_the_tokens(spark, sf, make, clashing):
     from tokenizers import Tokenizer
 
     tok = Tokenizer.from_file(packing.tokenizer_path())
-    tok.encode_special_tokens = True
-    texts = [None, "", "a", "<|endoftext|> x", "word " * 9000, "é😀\x00"] + [r.text for r in spark.read.parquet(f"{sf}/documents.parquet").collect()]
+    texts = [None, "", "a", "<|endoftext|> x", "<|endoftext|>", "a <|endoftext|> b", "x<|endoftext|><|endoftext|>", "word " * 9000, "word " * 5000 + "<|endoftext|>" + "<|endo" * 3000, "é😀\x00"] + [r.text for r in spark.read.parquet(f"{sf}/documents.parquet").collect()]
     rows = packing.pack(clashing(make(texts)), window=512).collect()
     by = defaultdict(list)
     for r in rows:
@@ -267,14 +266,15 @@ def test_packed_pieces_are_the_tokens(spark, sf, make, clashing):
             assert offset == at
             at += length
         assert at <= 512
-    assert sum(r.length for r in rows) >= 0.97 * 512 * len(windows)
+    tasks = {s >> 40 for s in windows}
+    assert sum(r.length for r in rows) > 512 * (len(windows) - len(tasks))  # at most one window of a task is padded
     assert packing.pack(make([])).count() == 0
 
 
 def test_level_choice_is_the_least_sum_of_squares():
     import random
 
-    rng, p = random.Random(1), packing.SumOfSquares(20, 1000)
+    rng, p = random.Random(1), packing.SumOfSquares(20)
     for _ in range(400):
         size = rng.randint(1, 19)
         n = p.count.copy()
@@ -288,6 +288,20 @@ def test_level_choice_is_the_least_sum_of_squares():
 
         open_ = [k for k in range(21 - size) if k == 0 or n[k]]
         assert after(p.best_level(size)) == min(map(after, open_))
-        p.place(size)
+        p.place(None, size)
 
 
+def test_over_half_a_window_each(spark, make):
+    """No two fit together: more windows stay open than there are levels, and are merged on the way."""
+    texts = ["a b c d e f g"] * 400  # seven tokens and the end
+    rows = packing.pack(make(texts).coalesce(1), window=15).collect()
+    by = defaultdict(list)
+    for r in rows:
+        by[r.sequence_id].append((r.offset, r.length))
+    assert sum(r.length for r in rows) == 400 * 8
+    assert len(by) == -(-400 * 8 // 15)
+    for parts in by.values():
+        at = 0
+        for offset, length in sorted(parts):
+            assert offset == at
+            at += length
