@@ -48,19 +48,25 @@ def from_row(docs: DataFrame, **changed: Column) -> list[Column]:
 def frozen(df: DataFrame) -> DataFrame:
     """df, computed once and kept in the cluster's shared checkpoint folder (lost executors don't
     matter; Spark's cleaner removes the files once nothing refers to them). The folder is the one in
-    spark.checkpoint.dir; only where a session has none (tests) a local one is set."""
+    spark.checkpoint.dir; only where a session has none (tests) a local one is set.
+
+    A checkpointed table keeps the size that was estimated for its plan, and each inner join multiplies estimates:
+    after some rounds of an iteration they are numbers of millions of digits, with which the driver does nothing else.
+    So the table is taken up anew as a plain one, without estimates and without its partitioning."""
     spark = df.sparkSession
     sc = spark.sparkContext
     _tidy(sc)
     if not spark.conf.get("spark.checkpoint.dir", None) and sc._jsc.sc().getCheckpointDir().isEmpty():
         sc.setCheckpointDir(tempfile.mkdtemp(prefix="checkpoints-"))
-    return _gathered(df.checkpoint())
+    done = df.checkpoint()._jdf
+    rdd = done.queryExecution().analyzed().rdd()
+    plain = type(df)(spark._jsparkSession.internalCreateDataFrame(rdd, done.schema(), False), spark)
+    return _gathered(plain, rdd)
 
 
-def _gathered(df: DataFrame, least: int = 24, part_bytes: int = 16 << 20) -> DataFrame:
+def _gathered(df: DataFrame, rdd, least: int = 24, part_bytes: int = 16 << 20) -> DataFrame:
     """A checkpointed table, read by no more tasks than its size is worth: many jobs over small tables would
     otherwise write a shuffle file for every small part each time."""
-    rdd = df._jdf.queryExecution().analyzed().rdd()
     parts = rdd.getNumPartitions()
     if parts <= 2 * least or rdd.getCheckpointFile().isEmpty():
         return df

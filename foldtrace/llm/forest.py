@@ -1,19 +1,19 @@
 """Near duplicates by an LSH forest of MinHash signatures, links confirmed on full shingle sets.
 
-Documents with equal shingle sets become one node. Each tree of the forest orders the nodes by their own
-run of MinHash values; nodes whose orders share a prefix are a region, and neighbours in it share the
-longest prefixes. Regions begin at ``depth`` values and go down to ``deepest``:
-
-1. Every node gets the first node of each of its regions, at both depths, as a candidate (a star over a
-   region, never its pairs). The candidate found in most regions is confirmed first.
-2. Candidates that would join two components found so far are confirmed next.
-3. Where a region still holds several components, it is searched further; only pairs across components are
-   candidates. A region of at most ``small`` nodes is searched as a whole. Larger ones first get stars around
-   other nodes, for ``max_rounds`` rounds at most, which join what is dense.
-4. The nodes of large regions that are still mixed are searched without loss (``overlaps``): two sets that are
-   similar enough share a shingle among the rarest few of each, and pairs that do are confirmed. Documents
-   with a long passage in common share only frequent shingles, so they don't meet there.
-
+Documents with equal shingle sets become one node. Each tree of the forest is a sorted order of all nodes by a
+run of ``deepest`` MinHash values of its own; the orders are sorted by range over the cluster, ties by id, so no
+prefix that many nodes share meets in one task.
+
+1. A node's neighbours in each order share the longest prefixes with it. Neighbours with at least ``depth``
+   values in common are candidates: a sparse region is searched at that depth, and the denser a region is, the
+   deeper the prefixes that bring two nodes together. The candidate of a node with the longest prefixes over all
+   trees is confirmed first, then those that would join two components found so far.
+2. A region is all nodes that share the first ``depth`` values in a tree. Nodes of regions that still hold several
+   components are searched without loss (``overlaps``): two sets that are similar enough share a shingle among the
+   rarest few of each, and pairs of different components that do are confirmed. Documents with a long passage in
+   common share only frequent shingles, so they don't meet there.
+
+So every pair that shares a region in any tree is linked if it is similar enough, or already in one component.
 A link is confirmed on the whole sets of both texts. Texts of nodes with candidates are shuffled by
 candidate, in groups of bounded size with the first node's text sent to each. With the default 20 trees of
 depth 5, a pair with a similarity of 0.85 shares no region with a chance of 8 in a million (at 0.8 and
@@ -30,6 +30,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -90,9 +91,10 @@ def minhash(shingles: np.ndarray, flip: np.ndarray, times: np.ndarray) -> np.nda
     return out
 
 
-def sketches(docs: DataFrame, words: int, trees: int, depth: int, deepest: int) -> DataFrame:
-    """doc_id, text_key, n_shingles, s1, s2 (128-bit key of the set), near and deep (a region key for each tree)."""
-    schema = "doc_id bigint, text_key bigint, n_shingles bigint, s1 bigint, s2 bigint, near array<bigint>, deep array<bigint>"
+def sketches(docs: DataFrame, words: int, trees: int, deepest: int) -> DataFrame:
+    """doc_id, text_key, n_shingles, s1, s2 (128-bit key of the set), hi and lo: for each tree 16 bits of each of its
+    MinHash values, the first four in hi."""
+    schema = "doc_id bigint, text_key bigint, n_shingles bigint, s1 bigint, s2 bigint, hi array<bigint>, lo array<bigint>"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import xxhash
@@ -100,31 +102,107 @@ def sketches(docs: DataFrame, words: int, trees: int, depth: int, deepest: int)
         keys, (flip, times) = _WordKeys(), _seeds(trees * deepest)
         signed = lambda x: x - (1 << 64) if x >> 63 else x
         for batch in in_slices(batches):
-            n, s1, s2, near, deep = [], [], [], [], []
+            n, s1, s2, hi, lo = [], [], [], [], []
             for s in shingle_sets(batch.column(2).to_pylist(), words, keys):
                 n.append(len(s))
                 d = xxhash.xxh3_128_intdigest(s.tobytes())
                 s1.append(signed(d >> 64))
                 s2.append(signed(d & (1 << 64) - 1))
                 if len(s):
-                    m = minhash(s, flip, times).reshape(trees, deepest)
-                    near.append([signed(xxhash.xxh3_64_intdigest(m[t, :depth].tobytes(), seed=t)) for t in range(trees)])
-                    deep.append([signed(xxhash.xxh3_64_intdigest(m[t].tobytes(), seed=trees + t)) for t in range(trees)])
+                    m = (minhash(s, flip, times) * np.uint32(0x9E3779B1) >> np.uint32(16)).astype(">u2")
+                    m = np.pad(m.reshape(trees, deepest), ((0, 0), (0, 8 - deepest)))
+                    both = np.frombuffer(m.astype(">u2").tobytes(), dtype=">i8").reshape(trees, 2)
+                    hi.append(both[:, 0].tolist())
+                    lo.append(both[:, 1].tolist())
                 else:
-                    near.append([])
-                    deep.append([])
+                    hi.append([])
+                    lo.append([])
             longs = pa.list_(pa.int64())
-            cols = [batch.column(0), batch.column(1), pa.array(n, pa.int64()), pa.array(s1, pa.int64()), pa.array(s2, pa.int64()), pa.array(near, longs), pa.array(deep, longs)]
-            yield pa.RecordBatch.from_arrays(cols, names=["doc_id", "text_key", "n_shingles", "s1", "s2", "near", "deep"])
+            cols = [batch.column(0), batch.column(1), pa.array(n, pa.int64()), pa.array(s1, pa.int64()), pa.array(s2, pa.int64()), pa.array(hi, longs), pa.array(lo, longs)]
+            yield pa.RecordBatch.from_arrays(cols, names=["doc_id", "text_key", "n_shingles", "s1", "s2", "hi", "lo"])
 
     return docs.mapInArrow(run, schema)
 
 
-def _stars(members: DataFrame, heads: DataFrame, percent: int) -> DataFrame:
-    """Members (key, a, n) against heads (key, b, nb) -> a, b, regions: candidates whose sizes allow a link."""
-    both = unplaced(members, "key").join(unplaced(heads, "key"), "key").filter("a <> b")
-    both = both.filter((100 * F.least("n", "nb")) >= percent * F.greatest("n", "nb"))
-    return both.groupBy("a", "b").agg(F.count("*").alias("regions"))
+def _shared(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    """How many of the first values of two labels (rows of hi, lo) are equal."""
+    differ = (x ^ y).astype(">i8").view(np.uint8).reshape(len(x), 8, 2).any(axis=2)
+    return np.where(differ.any(axis=1), differ.argmax(axis=1), 8)
+
+
+ORDERED = "kind int, a bigint, b bigint, shared int, key bigint, tree int, hi bigint, lo bigint, n bigint, part int"
+
+
+def ordered_neighbours(nodes: DataFrame, depth: int, percent: int) -> tuple[DataFrame, DataFrame]:
+    """Nodes (a, n, hi, lo) -> candidates a > b, shared (neighbours in an order that share at least depth values, and
+    whose sizes allow a link) and members a, key (of the regions with more
+    than one node, and the first and last node of each task)."""
+    spark = nodes.sparkSession
+    each = nodes.select("a", "n", F.posexplode(F.arrays_zip("hi", "lo")).alias("tree", "x")).select("tree", "x.hi", "x.lo", "a", "n")
+    order = ["tree", "hi", "lo", "a"]
+    names, kinds = zip(*(c.split() for c in ORDERED.split(", ")), strict=True)
+    types = [pa.int32() if k == "int" else pa.int64() for k in kinds]
+
+    def allowed(n, m):
+        return 100 * np.minimum(n, m) >= percent * np.maximum(n, m)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        part = TaskContext.get().partitionId()
+
+        def rows(kind: int, count: int, **cols) -> pa.RecordBatch:
+            cols |= {"kind": kind, "part": part}
+            return pa.RecordBatch.from_arrays([pa.array(np.broadcast_to(np.asarray(cols.get(c, 0)), count), t) for c, t in zip(names, types, strict=True)], names=names)
+
+        def end(x: dict) -> pa.RecordBatch:
+            return rows(2, 1, **{c: v[-1:] for c, v in x.items()})
+
+        def key(x: dict) -> np.ndarray:
+            """Of the region: the tree and the first depth values."""
+            hi = x["hi"].view(np.uint64) >> np.uint64(16 * max(0, 4 - depth))
+            lo = x["lo"].view(np.uint64) >> np.uint64(16 * (8 - depth)) if depth > 4 else np.uint64(0)
+            return _scramble(_scramble(_scramble(hi) + x["tree"].astype(np.uint64)) ^ lo).view(np.int64)
+
+        held: dict | None = None  # the row before
+        met = False  # whether it shares a region with the one before it
+        for batch in batches:
+            x = {c: np.array(batch.column(c).to_numpy(zero_copy_only=False), dtype=np.int64) for c in ("tree", "hi", "lo", "a", "n")}
+            if not len(x["a"]):
+                continue
+            if held is None:
+                yield end({c: v[:1] for c, v in x.items()})
+                yield rows(1, 1, a=x["a"][:1], key=key({c: v[:1] for c, v in x.items()}))
+            else:
+                x = {c: np.concatenate([held[c], x[c]]) for c in x}
+            label = np.stack([x["hi"], x["lo"]], axis=1)
+            shared = np.where(x["tree"][1:] == x["tree"][:-1], _shared(label[1:], label[:-1]), 0)
+            near = shared >= depth
+            if near.any():
+                at = np.flatnonzero(near & (x["a"][1:] != x["a"][:-1]) & allowed(x["n"][1:], x["n"][:-1]))
+                yield rows(0, len(at), a=np.maximum(x["a"][at], x["a"][at + 1]), b=np.minimum(x["a"][at], x["a"][at + 1]), shared=shared[at])
+            inside = np.r_[met, near] | np.r_[near, False]
+            inside[-1:] = False  # its other neighbour isn't known yet
+            at = np.flatnonzero(inside)
+            yield rows(1, len(at), a=x["a"][at], key=key({c: v[at] for c, v in x.items()}))
+            met = bool(near[-1]) if len(near) else met
+            held = {c: v[-1:] for c, v in x.items()}
+        if held is not None:
+            yield rows(1, 1, a=held["a"], key=key(held))
+            yield end(held)
+
+    placed = each.repartitionByRange(max(2, partitions(spark)), *order).sortWithinPartitions(*order)
+    found = frozen(placed.mapInArrow(run, ORDERED))
+    # two rows a task: neighbours in different tasks
+    ends = sorted(found.filter("kind = 2").collect(), key=lambda r: (r["part"], r["tree"], r["hi"], r["lo"], r["a"]))
+    across = []
+    for x, y in zip(ends, ends[1:], strict=False):
+        if x["part"] != y["part"] and x["tree"] == y["tree"] and x["a"] != y["a"] and allowed(x["n"], y["n"]):
+            label = [np.array([[r["hi"], r["lo"]]], dtype=np.int64) for r in (x, y)]
+            if (n := int(_shared(*label)[0])) >= depth:
+                across.append((max(x["a"], y["a"]), min(x["a"], y["a"]), n))
+    pairs = found.filter("kind = 0").select("a", "b", "shared")
+    if across:
+        pairs = pairs.unionByName(spark.createDataFrame(across, "a bigint, b bigint, shared int"))
+    return pairs, found.filter("kind = 1").select("a", "key")
 
 
 def confirm(pairs: DataFrame, texts: DataFrame, words: int, percent: int, group: int = 256) -> DataFrame:
@@ -171,6 +249,7 @@ def overlaps(nodes: DataFrame, words: int, percent: int, buckets: int = 1 << 18)
     counts in buckets; any order is without loss, only the number of pairs depends on it. Pairs inside one c
     aren't formed: per shingle, what lies outside the commonest c meets the rest."""
     spark = nodes.sparkSession
+    nodes = frozen(nodes)
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         keys, n = _WordKeys(), np.zeros(buckets, dtype=np.int64)
@@ -222,92 +301,52 @@ def link_near_duplicates(
     trees: int = 20,
     depth: int | None = None,
     deepest: int = 8,
-    small: int = 32,
-    max_rounds: int = 2,
 ) -> DataFrame:
-    """doc_id, n_shingles, component_id, kept: one row a document."""
+    """doc_id, n_shingles, component_id, kept: one row a document. At most 8 values a tree."""
     depth = depth or (5 if percent >= 85 else 4)
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.xxhash64(text_col).alias("text_key"), F.col(text_col).alias("text"))
-    base = frozen(sketches(rows, words, trees, depth, deepest))
+    base = frozen(sketches(rows, words, trees, deepest).withColumn("row", F.monotonically_increasing_id()))
     some = base.filter("n_shingles > 0 and doc_id is not null")
-    # the rows of a node's set with the smallest id stand for it
-    sets = frozen(some.groupBy("s1", "s2").agg(F.min("doc_id").alias("rep")))
-    nodes = some.join(sets.select("s1", "s2", F.col("rep").alias("doc_id")), ["doc_id", "s1", "s2"], "left_semi")
-
-    def exploded(key: str) -> DataFrame:
-        return nodes.select(F.col("doc_id").alias("a"), F.col("n_shingles").alias("n"), F.col("text_key"), F.explode(key).alias("key"))
-
-    def regions(members: DataFrame) -> DataFrame:
-        head = members.groupBy("key").agg(F.min(F.struct("a", "n")).alias("h"), F.max("a").alias("last"), F.count("*").alias("size"))
-        return head.filter(F.col("h.a") < F.col("last")).select("key", F.col("h.a").alias("b"), F.col("h.n").alias("nb"), "size")
-
-    near = exploded("near")
-    near_regions = frozen(regions(near))
-    near = frozen(unplaced(near, "key").join(unplaced(near_regions.select("key"), "key"), "key", "left_semi"))
-    ids = near.select(F.col("a").alias("doc_id"), "text_key").distinct()
-    texts = frozen(rows_with(rows.select("doc_id", "text"), ids.select("doc_id").distinct()))
-    deep = frozen(exploded("deep").join(ids.toDF("a", "text_key"), ["a", "text_key"], "left_semi").select("a", "n", "key"))
-    deep_regions = frozen(regions(deep))
-    near = near.select("a", "n", "key")
-    found = _stars(near, near_regions, percent).unionByName(_stars(deep, deep_regions, percent))
-    found = frozen(found.groupBy("a", "b").agg(F.sum("regions").alias("regions")))
-
-    best = found.groupBy("a").agg(F.max(F.struct("regions", (-F.col("b")).alias("less"))).alias("x")).select("a", (-F.col("x.less")).alias("b"))
-    tried = frozen(best)
+    # a row of each set with the smallest id stands for it
+    sets = some.groupBy("s1", "s2").agg(F.min(F.struct("doc_id", "row")).alias("m"))
+    sets = frozen(sets.select("s1", "s2", F.col("m.doc_id").alias("rep"), F.col("m.row").alias("row")))
+    nodes = some.join(sets.select("row"), "row", "left_semi").select(F.col("doc_id").alias("a"), F.col("n_shingles").alias("n"), "hi", "lo")
+    pairs, members = ordered_neighbours(nodes, depth, percent)
+    found = frozen(pairs.groupBy("a", "b").agg(F.sum("shared").alias("shared")))
+    ids = members.select(F.col("a").alias("doc_id")).distinct()
+    texts = frozen(rows_with(rows.select("doc_id", "text"), ids))
+
+    ends = found.select(F.explode(F.array(F.struct(F.col("a").alias("x"), "a", "b", "shared"), F.struct(F.col("b").alias("x"), "a", "b", "shared"))).alias("e")).select("e.*")
+    best = ends.groupBy("x").agg(F.max(F.struct("shared", (-F.col("a")).alias("a"), (-F.col("b")).alias("b"))).alias("m"))
+    tried = frozen(best.select((-F.col("m.a")).alias("a"), (-F.col("m.b")).alias("b")).distinct())
     links = frozen(confirm(tried, texts, words, percent))
     where = components(links)
 
-    def across(pairs: DataFrame) -> DataFrame:
-        """Pairs (smaller id second) not tried yet whose ends lie in different components."""
+    def attempt(pairs: DataFrame) -> None:
+        """Confirm the pairs not tried yet whose ends lie in different components."""
+        nonlocal links, tried, where
         one, two = where.toDF("a", "ca"), where.toDF("b", "cb")
         open_ = unplaced(pairs, "a").join(unplaced(one, "a"), "a", "left")
         open_ = unplaced(open_, "b").join(unplaced(two, "b"), "b", "left")
         open_ = open_.filter(F.coalesce("ca", "a") != F.coalesce("cb", "b")).select("a", "b").distinct()
-        return frozen(open_.join(tried, ["a", "b"], "left_anti"))
-
-    def attempt(pairs: DataFrame) -> bool:
-        """Confirm the pairs that join components; whether any did."""
-        nonlocal links, tried, where
-        pairs = across(pairs)
+        pairs = frozen(open_.join(tried, ["a", "b"], "left_anti"))
         if pairs.isEmpty():
-            return False
-        more = frozen(confirm(pairs, texts, words, percent))
+            return
         tried = tried.unionByName(pairs)
-        if more.isEmpty():
-            return False
-        links = links.unionByName(more)
-        where = components(links)
-        return True
+        more = frozen(confirm(pairs, texts, words, percent))
+        if not more.isEmpty():
+            links = links.unionByName(more)
+            where = components(links)
 
     attempt(found.select("a", "b"))
-    for turn in range(max_rounds):
-        pairs = None
-        for members, heads in ((near, near_regions), (deep, deep_regions)):
-            marked = unplaced(members, "a").join(unplaced(where.toDF("a", "c"), "a"), "a", "left").withColumn("c", F.coalesce("c", "a"))
-            mixed = marked.groupBy("key").agg(F.min("c").alias("c0"), F.max("c").alias("c1")).filter("c0 < c1")
-            mixed = mixed.join(heads.select("key", "size"), "key").select("key", "size")
-            open_ = frozen(unplaced(marked, "key").join(unplaced(mixed, "key"), "key"))
-            little = open_.filter(F.col("size") <= small).select("key", "a", "n", "c")
-            mine = little.join(little.toDF("key", "b", "nb", "cb"), "key").filter("a > b and c <> cb")
-            mine = mine.filter((100 * F.least("n", "nb")) >= percent * F.greatest("n", "nb")).select("a", "b")
-            large = open_.filter(F.col("size") > small).select("key", "a", "n")
-            spin = F.min(F.struct(F.xxhash64("a", F.lit(turn)).alias("r"), F.col("a").alias("b"), F.col("n").alias("nb"))).alias("h")
-            stars = _stars(large, large.groupBy("key").agg(spin).select("key", "h.b", "h.nb"), percent)
-            both = mine.unionByName(stars.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")))
-            pairs = both if pairs is None else pairs.unionByName(both)
-        if not attempt(pairs):
-            break
-
-    # a deeper region lies inside one of the same tree at the first depth
-    marked = unplaced(near, "a").join(unplaced(where.toDF("a", "c"), "a"), "a", "left").withColumn("c", F.coalesce("c", "a"))
+    marked = frozen(unplaced(members, "a").join(unplaced(where.toDF("a", "c"), "a"), "a", "left").select("key", "a", F.coalesce("c", "a").alias("c")))
     mixed = marked.groupBy("key").agg(F.min("c").alias("c0"), F.max("c").alias("c1")).filter("c0 < c1").select("key")
-    mixed = mixed.join(near_regions.filter(F.col("size") > small).select("key"), "key")
-    open_ = frozen(unplaced(marked, "key").join(unplaced(mixed, "key"), "key").select(F.col("a").alias("doc_id"), "c").distinct())
+    open_ = frozen(unplaced(marked, "key").join(unplaced(mixed, "key"), "key", "left_semi").select(F.col("a").alias("doc_id"), "c").distinct())
     if not open_.isEmpty():
         dense = rows_with(texts, open_.select("doc_id"))
-        attempt(overlaps(frozen(unplaced(dense, "doc_id").join(unplaced(open_, "doc_id"), "doc_id").select("doc_id", "c", "text")), words, percent))
+        attempt(overlaps(unplaced(dense, "doc_id").join(unplaced(open_, "doc_id"), "doc_id").select("doc_id", "c", "text"), words, percent))
 
-    marked = base.join(unplaced(sets, "s1", "s2"), ["s1", "s2"], "left")
+    marked = base.drop("row", "hi", "lo").join(unplaced(sets.drop("row"), "s1", "s2"), ["s1", "s2"], "left")
     # rows of one id with several sets tie these sets together
     ties = marked.filter("rep is not null and rep <> doc_id").select(F.col("doc_id").alias("u"), F.col("rep").alias("v"))
     repeated = some.groupBy("doc_id").agg(F.countDistinct("s1", "s2").alias("k")).filter("k > 1").select(F.col("doc_id").alias("u"))

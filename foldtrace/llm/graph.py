@@ -10,8 +10,9 @@ from .common import frozen
 
 def unplaced(df: DataFrame, *cols: str) -> DataFrame:
     """df, with Spark unaware of how the columns are partitioned: a join then deals both sides out itself, and
-    adaptive execution can split the hot keys of either. The optimizer folds x + 0 away, but not an exclusive or."""
-    return df.withColumns({c: F.col(c).bitwiseXOR(F.lit(0).cast("long")) for c in cols})
+    adaptive execution can split the hot keys of either. What the optimizer can see through doesn't do: it folds x + 0
+    away, and carries what it infers from other forms from one checkpoint to the next."""
+    return df.withColumns({c: F.when(F.spark_partition_id() >= 0, F.col(c)) for c in cols})
 
 
 def _both(df: DataFrame, *pairs: tuple[str, str]) -> DataFrame:

@@ -64,7 +64,7 @@ def test_a_large_group_and_chains(make, prose):
         step = [*step[6:], *prose(6, 50 + k).split()]
     texts += [prose(80, 100 + k) for k in range(30)] + [prose(80, 100)] * 40
     want, _ = _classes(list(enumerate(texts)), 3, 85)
-    got = {r.doc_id: r.component_id for r in forest.link_near_duplicates(make(texts), words=3, percent=85, small=8).collect()}
+    got = {r.doc_id: r.component_id for r in forest.link_near_duplicates(make(texts), words=3, percent=85).collect()}
     assert got == want
 
 
