@@ -239,7 +239,7 @@ def confirm(pairs: DataFrame, texts: DataFrame, words: int, percent: int, group:
     return ready.mapInArrow(run, "u bigint, v bigint")
 
 
-def overlaps(nodes: DataFrame, words: int, percent: int, buckets: int = 1 << 18) -> DataFrame:
+def overlaps(nodes: DataFrame, words: int, percent: int, buckets: int = 1 << 21) -> DataFrame:
     """nodes (doc_id, c, text) -> a, b (a > b): all pairs of different c whose sets can be similar enough.
 
     Each set is put into one order of all shingles, the rarest first. Sets x and y that are no less similar than
@@ -254,13 +254,13 @@ def overlaps(nodes: DataFrame, words: int, percent: int, buckets: int = 1 << 18)
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         keys, n = _WordKeys(), np.zeros(buckets, dtype=np.int64)
         for batch in in_slices(batches):
-            for s in shingle_sets(batch.column(0).to_pylist(), words, keys):
-                n += np.bincount((s % np.uint64(buckets)).astype(np.int64), minlength=buckets)
+            every = np.concatenate([np.zeros(0, dtype=np.uint64), *shingle_sets(batch.column(0).to_pylist(), words, keys)])
+            n += np.bincount((every % np.uint64(buckets)).astype(np.int64), minlength=buckets)
         at = np.flatnonzero(n)
         yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(n[at])], names=["bucket", "n"])
 
     counted = nodes.select("text").mapInArrow(count, "bucket bigint, n bigint").groupBy("bucket").agg(F.sum("n").alias("n")).toArrow()
-    often = np.zeros(buckets, dtype=np.int64)
+    often = np.zeros(buckets, dtype=np.uint32)
     often[counted.column("bucket").to_numpy()] = counted.column("n").to_numpy()
     shared = spark.sparkContext.broadcast(often)
 
@@ -283,7 +283,7 @@ def overlaps(nodes: DataFrame, words: int, percent: int, buckets: int = 1 << 18)
     entered = rows.filter(f"at <= n + floor(-2 * {percent} * n / {100 + percent})")
     other = rows.toDF("key", "b", "cb", "nb", "bt", "mb")
     need = f"ceil({percent} * (n + nb) / {100 + percent})"
-    meet = f"c <> cb and n <= nb and 100 * n >= {percent} * nb and at <= n - {need} and bt <= nb - {need}"
+    meet = f"c <> cb and (n < nb or n = nb and a < b) and 100 * n >= {percent} * nb and at <= n - {need} and bt <= nb - {need}"
     out = None
     for left, right in ((entered.filter("minor"), other), (entered.filter("not minor"), other.filter("mb"))):
         pairs = unplaced(left, "key").join(unplaced(right, "key"), "key").filter(meet)
