@@ -175,26 +175,32 @@ def learn(rows: list[tuple[dict, bool]], features: list[str], min_precision: flo
     return rules
 
 
-def learn_from(stats: DataFrame, labels: DataFrame, id_col: str = "doc_id", label_col: str = "quality", max_rows: int = 6000, **how) -> list[Rule]:
-    """A decision list from at most max_rows labelled documents, those with the smallest hash of their id
-    (a documented bound on the sample; documents that fail the base rules teach nothing and are left out)."""
+def learn_from(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", max_rows: int = 6000, **how) -> list[Rule]:
+    """A decision list from at most max_rows labelled ids, those with the smallest hash (a documented bound on the
+    sample; documents that fail the base rules teach nothing and are left out). An id labelled or met more than once
+    counts once: with its worst label and its smallest text. Only the wanted documents' statistics are computed."""
     wanted = (
-        labels.select(F.col(id_col), F.col(label_col).alias("_good"))
-        .filter(F.col(id_col).isNotNull() & F.col("_good").isNotNull())
-        .withColumn("_h", F.xxhash64(id_col))
-        .orderBy("_h", id_col, "_good")
+        labels.filter(F.col(id_col).isNotNull() & F.col(label_col).isNotNull())
+        .groupBy(F.col(id_col).alias("_id"))
+        .agg(F.min(label_col).alias("_good"))
+        .withColumn("_h", F.xxhash64("_id"))
+        .orderBy("_h", "_id")
         .limit(max_rows)
     )
+    known = spark_rows(wanted)  # at most max_rows rows
+    texts = docs.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text")).join(F.broadcast(known.select("_id")), "_id", "left_semi")
+    stats = base_stats(texts.groupBy("_id").agg(F.min("_text").alias("_text")), "_text").join(F.broadcast(known), "_id")
     cols = ratios()
-    found = (
-        stats.join(F.broadcast(wanted), id_col)  # at most max_rows rows
-        .select("_h", F.col(id_col).alias("_id"), base_failed().alias("_failed"), (F.col("_good") == 0).alias("_bad"), *[c.alias(f) for f, c in cols.items()])
-        .collect()
-    )
-    rows = [({f: r[f] for f in cols}, r["_bad"]) for r in sorted(found, key=lambda r: (r["_h"], r["_id"], r["_bad"], r["mean_word"])) if not r["_failed"]]
+    found = stats.select("_h", "_id", base_failed().alias("_failed"), (F.col("_good") == 0).alias("_bad"), *[c.alias(f) for f, c in cols.items()]).collect()
+    rows = [({f: r[f] for f in cols}, r["_bad"]) for r in sorted(found, key=lambda r: (r["_h"], r["_id"])) if not r["_failed"]]
     return learn(rows, list(cols), **how)
 
 
+def spark_rows(rows: DataFrame) -> DataFrame:
+    """A few rows, taken to the driver and given back as a table of its own: used twice, found once."""
+    return rows.sparkSession.createDataFrame(rows.collect(), rows.schema)
+
+
 def decide(rules: list[Rule]) -> Column:
     """The list as an ordered conditional: number of the first rule that holds (from 1), 0 for none."""
     out = None
@@ -205,6 +211,6 @@ def decide(rules: list[Rule]) -> Column:
 
 def apply_rules(docs: DataFrame, labels: DataFrame, text_col: str = "text", id_col: str = "doc_id", **how) -> DataFrame:
     """docs with their statistics, base_failed, rule (0: none) and kept."""
-    rules = learn_from(base_stats(docs.select(id_col, text_col), text_col), labels, id_col, **how)
+    rules = learn_from(docs, labels, id_col, text_col, **how)
     stats = base_stats(docs, text_col).withColumn("base_failed", base_failed()).withColumn("rule", F.when(F.col("base_failed"), 0).otherwise(decide(rules)))
     return stats.withColumn("kept", ~F.col("base_failed") & (F.col("rule") == 0))
