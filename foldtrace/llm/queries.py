@@ -87,11 +87,10 @@ b AS (SELECT c.host, line FROM c JOIN (SELECT host, count(*) AS pages FROM d GRO
 m AS (SELECT l.*, b.line IS NOT NULL AS gone FROM l LEFT JOIN b ON l.host = b.host AND trim(l.line) = b.line),
 g AS (SELECT r, count(*) AS n_lines, count(*) FILTER (gone) AS n_gone,
         string_agg(line, chr(10) ORDER BY k) FILTER (NOT gone) AS kept,
-        sum(length(regexp_replace(line, '\\s', '', 'g'))) AS solid,
-        coalesce(sum(length(regexp_replace(line, '\\s', '', 'g'))) FILTER (NOT gone), 0) AS solid_kept FROM m GROUP BY r)
+        bool_or(NOT gone AND trim(line) <> '') AS own FROM m GROUP BY r)
 SELECT doc_id, coalesce(n_lines, 0) AS n_lines,
-  CASE WHEN text IS NULL OR n_gone = 0 OR solid_kept < 0.5 * solid THEN 0 ELSE n_gone END AS n_dropped,
-  sha256(CASE WHEN n_gone = 0 OR solid_kept < 0.5 * solid THEN text ELSE coalesce(kept, '') END) AS text_sha256
+  CASE WHEN text IS NULL OR n_gone = 0 OR NOT own THEN 0 ELSE n_gone END AS n_dropped,
+  sha256(CASE WHEN n_gone = 0 OR NOT own THEN text ELSE coalesce(kept, '') END) AS text_sha256
 FROM d LEFT JOIN g USING (r)
 """
 

@@ -5,7 +5,8 @@ bucket totals give each bucket its global offset, a window inside each bucket gi
 A shard is the interval of an equal share of all bytes in which the middle of a row lies. No window
 spans more than one bucket; the only rows gathered are the bucket totals and the quantiles.
 
-Defined cases: a null text has size 1 and the checksum of the empty string; a null id sorts first;
+Defined cases: a null text has size 1 and the checksum of the empty string; null ids sort first and
+are split by their checksum;
 rows that are equal in id, checksum and size are interchangeable; an id that alone fills several
 quantiles is split further by its checksum; an empty table gives an empty result.
 """
@@ -36,7 +37,9 @@ def assign_shards(docs: DataFrame, n_shards: int = 16, id_col: str = "doc_id", t
     )
     edges = F.array(*[F.lit(int(v)) for v in bounds]) if bounds else F.array().cast("array<bigint>")
     rows = rows.withColumn("bucket", F.size(F.filter(edges, lambda e: e < F.coalesce("doc_id", F.lit(-(2**63))))))
-    rows = rows.withColumn("part", F.when(F.col("doc_id").isin(heavy), F.shiftright("text_crc32", 24) + 1).otherwise(0) if heavy else F.lit(0).cast("long"))
+    byte = F.shiftright("text_crc32", 24)
+    part = F.when(F.col("doc_id").isNull(), byte - 256)  # null ids come first in the first bucket
+    rows = rows.withColumn("part", (part.when(F.col("doc_id").isin(heavy), byte + 1) if heavy else part).otherwise(0))
     # an id inside the bucket of a heavy one that is smaller than it comes first: the heavy id is the bucket's largest
     per_bucket = rows.groupBy("bucket", "part").agg(F.sum("size").alias("b_bytes"), F.count("*").alias("b_rows"))
     before = Window.orderBy("bucket", "part").rowsBetween(Window.unboundedPreceding, -1)
@@ -51,7 +54,7 @@ def assign_shards(docs: DataFrame, n_shards: int = 16, id_col: str = "doc_id", t
     placed = (
         rows.withColumn("upto", F.sum("size").over(inside.rowsBetween(Window.unboundedPreceding, 0)))
         .withColumn("nth", F.row_number().over(inside).cast("long"))
-        .join(F.broadcast(offsets), ["bucket", "part"])  # at most buckets x 257 rows
+        .join(F.broadcast(offsets), ["bucket", "part"])  # at most buckets x 513 rows
         .withColumn("middle", 2 * (F.col("byte_base") + F.col("upto")) - F.col("size"))
         .withColumn("shard", F.least(F.lit(n_shards - 1), F.expr(f"(middle * {n_shards}) div (2 * total)")).cast("int"))
         .withColumn("row_no", F.col("row_base") + F.col("nth"))
