@@ -4,15 +4,17 @@
    class). Per host and token Spark adds up a signature of the occurrence vector (how often the token comes in
    each page), so tokens with equal vectors meet without any vector being gathered.
 2. Tokens of a host with equal signatures are an equivalence class. The class of the page itself, once in every
-   page, is the root; a class is valid if its outermost tokens open inside one slot of another class, and valid
-   classes nest by that slot into the host's template. A slot is the text right under a token; its size, its
-   links and whether it ever changes are known from step 1.
-3. The main slot is the deepest container that comes once in most pages, as the page itself does (pages without
-   html aren't counted, and odd pages don't undo a host's template), and holds nearly all text outside of slots that
-   are constant, or chrome by their element (menus, forms, scripts, ...) or their name. A slot is constant if at
-   least three pages and half of the host's have it and nine tenths of these the same text, in all inline elements of its
-   block; a host with nothing else keeps its constant slots. Pages are read again and their text in the main slot is extracted block by
-   block, without constant slots.
+   page, is the root of the template; a class is valid if its outermost tokens open inside one slot, and valid
+   classes nest by that slot into the template, from the root down. A slot is the text right under a token; its
+   size, its links and whether it ever changes are known from step 1.
+3. What the template fixes is left out: a slot is constant if at least three pages and half of the host's have it and
+   nine tenths of these the same text, in all inline elements of its block; a host with nothing else keeps its
+   constant slots. Of the slots that remain, those are chrome whose element (menus, forms, scripts, ...) or name says so.
+   The main slot is the deepest container of the template that comes once in most pages (pages without html aren't
+   counted, and odd pages don't undo a host's template) and holds nearly all remaining text. Pages are read again
+   and the remaining slots' text in the main slot is extracted block by block.
+
+A page is read once, in time and memory in proportion to it: paths are 64-bit numbers made from the parent's.
 
 Templates hold the tokens of at least half of a host's pages, so they are bounded by a page's size; they are
 broadcast up to ``broadcast_hosts`` hosts, else joined by host.
@@ -27,8 +29,9 @@ from __future__ import annotations
 import html as entities
 import re
 import zlib
-from collections import defaultdict
+from collections import Counter, defaultdict
 from collections.abc import Iterator
+from typing import NamedTuple
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -37,7 +40,8 @@ from pyspark.sql import functions as F
 from .common import frozen, in_slices
 from .graph import unplaced
 
-_TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?\]\]>|<[!?][^>]*>|<(/?)([A-Za-z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>|([^<]+|<)", re.S)
+_OPEN = re.compile(r"<(/?)([A-Za-z][^\s/>]*)")
+_ATTRS = re.compile(r"""(?:[^>"']+|"[^"]*"|'[^']*')*+>""")
 _NAMES = re.compile(r"""\b(class|id|role)\s*=\s*("[^"]*"|'[^']*'|[^\s"'>]+)""", re.I)
 _HIDDEN = re.compile(r"""(?:^|\s)hidden(?:\s|=|$)|aria-hidden\s*=\s*["']?true|display\s*:\s*none""", re.I)
 
@@ -56,97 +60,167 @@ CLOSES_P = set("address article aside blockquote details div dl fieldset figcapt
 CLOSES_SAME = {"li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "td", "th"}, "td": {"td", "th"}, "th": {"td", "th"}, "option": {"option"}}
 
 
+class _PathKeys(dict):
+    """64-bit numbers of the paths of open elements by (the parent's, own label), remembered up to a bound."""
+
+    def __missing__(self, at: tuple[int, str]) -> int:
+        import xxhash
+
+        if len(self) > 100_000:
+            self.clear()
+        k = xxhash.xxh3_64_intdigest(at[1].encode("utf-8", "surrogatepass"), seed=at[0] & (1 << 64) - 1)
+        self[at] = k = k - (1 << 64) if k >> 63 else k
+        return k
+
+
+_path_key = _PathKeys()
+ROOT = 0
+
+
+class Element(NamedTuple):
+    tag: str
+    path: int
+    block: int  # path of the block the element's text belongs to: its own, or that around inline elements
+    chrome: bool  # by element
+    named: bool  # by name
+    within: bool  # in the main slot
+
+
+NOTHING = Element("", ROOT, ROOT, False, False, False)
+
+
 class Reader:
-    """Goes through one page; open elements are (tag, path, chrome by element, chrome by name)."""
+    """Goes through one page once. A tag whose quotes never close ends at the next ">"; after ``odd_tags`` of these
+    quotes are not looked at any more, so that time stays in proportion to the page."""
 
-    def __init__(self):
-        self.stack: list[tuple[str, str, bool, bool]] = []
+    def __init__(self, main: int | None = None, odd_tags: int = 50):
+        self.stack: list[Element] = []
+        self.open: Counter[str] = Counter()
+        self.main, self.odd_tags = main, odd_tags
 
-    def events(self, page: str) -> Iterator[tuple[str, object]]:
-        """("open", path, tag), ("break",) between blocks, ("text", text)."""
-        stack, at, n = self.stack, 0, len(page)
+    def pieces(self, page: str) -> Iterator[tuple[str, str, str]]:
+        """("text", "", text), ("end", tag, ""), ("start", tag, attributes); elements whose content is no markup are skipped."""
+        at, n, odd = 0, len(page), 0
         while at < n:
-            m = _TOKEN.match(page, at)
-            if m is None:  # a tag that never ends: its "<" is text
-                yield ("text", "<")
-                at += 1
+            lt = page.find("<", at)
+            if lt != at:
+                yield "text", "", page[at : lt if lt >= 0 else n]
+                if lt < 0:
+                    return
+            at = lt
+            if page.startswith(("<!--", "<![CDATA["), at):
+                mark = "-->" if page.startswith("<!--", at) else "]]>"
+                end = page.find(mark, at)
+                at = end + 3 if end >= 0 else n
+                continue
+            if (gt := page.find(">", at)) < 0:  # no tag ends any more
+                end = page.find("<!--", at)
+                yield "text", "", page[at : end if end >= 0 else n]
+                return
+            if page[at + 1] in "!?":
+                at = gt + 1
                 continue
-            at = m.end()
-            if m[4] is not None:
-                yield ("text", m[4])
-            elif m[2] is None:
+            if (m := _OPEN.match(page, at)) is None:
+                yield "text", "", "<"
+                at += 1
                 continue
-            elif m[1]:
-                tag = m[2].lower()
-                if any(x[0] == tag for x in stack):
-                    while stack.pop()[0] != tag:
+            end = None
+            if odd < self.odd_tags:
+                end = _ATTRS.match(page, m.end())
+                odd += end is None
+            stop = end.end() if end else page.find(">", m.end()) + 1
+            tag, attrs, at = m[2].lower(), page[m.end() : stop - 1], stop
+            yield ("end" if m[1] else "start"), tag, attrs
+            if not m[1] and tag in RAW and not attrs.endswith("/"):
+                end = re.compile(rf"</{re.escape(tag)}\b[^>]*>", re.I).search(page, at)
+                at = end.end() if end else n
+
+    def events(self, page: str) -> Iterator[tuple]:
+        """("open", path, parent, block, tag), ("break",) between blocks, ("text", text)."""
+        for kind, tag, rest in self.pieces(page):
+            if kind == "text":
+                yield ("text", rest)
+            elif kind == "end":
+                if self.open[tag]:
+                    while self.pop().tag != tag:
                         pass
                 if tag not in INLINE:
                     yield ("break",)
+            elif tag == "br":
+                yield ("text", " ")
             else:
-                tag, attrs = m[2].lower(), m[3]
-                if tag == "br":
-                    yield ("text", " ")
-                    continue
                 if tag not in INLINE:
                     yield ("break",)
                 self.close_implied(tag)
-                names = [(a.lower(), v.strip("\"'")) for a, v in _NAMES.findall(attrs)] if "=" in attrs else []
+                names = [(a.lower(), v.strip("\"'")) for a, v in _NAMES.findall(rest)] if "=" in rest else []
                 label = tag + "".join(f".{v.split()[0]}" for a, v in names if a == "class" and v.split())
-                _, path, chrome, named = stack[-1] if stack else ("", "", False, False)
-                path = f"{path}>{label}"
-                chrome = chrome or tag in CHROME or bool(attrs and _HIDDEN.search(attrs))
-                named = named or any(CHROME_NAME.search(v) for _, v in names)
-                yield ("open", path, tag)
-                if tag in VOID or attrs.endswith("/"):
-                    continue
-                if tag in RAW:
-                    end = re.compile(rf"</{re.escape(tag)}\b[^>]*>", re.I).search(page, at)
-                    at = end.end() if end else n
+                top = self.top
+                path = _path_key[top.path, label]
+                block = top.block if tag in INLINE else path
+                yield ("open", path, top.path, block, tag)
+                if tag in VOID or rest.endswith("/") or tag in RAW:
                     continue
-                stack.append((tag, path, chrome, named))
+                chrome = top.chrome or tag in CHROME or bool(rest and _HIDDEN.search(rest))
+                named = top.named or any(CHROME_NAME.search(v) for _, v in names)
+                self.stack.append(Element(tag, path, block, chrome, named, top.within or path == self.main))
+                self.open[tag] += 1
+
+    def pop(self) -> Element:
+        x = self.stack.pop()
+        self.open[x.tag] -= 1
+        return x
+
+    def cut(self, k: int) -> None:
+        while len(self.stack) > k:
+            self.pop()
 
     def close_implied(self, tag: str) -> None:
         stack = self.stack
-        if tag in CLOSES_P:
+        if tag in CLOSES_P and self.open["p"]:
             for k in range(len(stack) - 1, -1, -1):
-                if stack[k][0] == "p":
-                    del stack[k:]
+                if stack[k].tag == "p":
+                    self.cut(k)
                     break
-                if stack[k][0] not in INLINE:
+                if stack[k].tag not in INLINE:
                     break
-        if (same := CLOSES_SAME.get(tag)) is not None:
+        if (same := CLOSES_SAME.get(tag)) is not None and any(self.open[x] for x in same):
             for k in range(len(stack) - 1, -1, -1):
-                if stack[k][0] in same:
-                    del stack[k:]
+                if stack[k].tag in same:
+                    self.cut(k)
                     break
-                if stack[k][0] in ("ul", "ol", "dl", "table", "select"):
+                if stack[k].tag in ("ul", "ol", "dl", "table", "select"):
                     break
 
     @property
-    def top(self) -> tuple[str, str, bool, bool]:
-        return self.stack[-1] if self.stack else ("", "", False, False)
+    def top(self) -> Element:
+        return self.stack[-1] if self.stack else NOTHING
 
 
-def page_tokens(page: str) -> dict[str, list]:
-    """token -> [occurrences, first place, characters right under it, of these in links, in chrome, key of that text]."""
-    seen: dict[str, list] = {"#page": [1, 0, 0, 0, False, 0]}
-    reader, place = Reader(), 0
+#: Of a token of a page: its path, that of its parent and of its block, how deep it is, whether it can hold a main slot, occurrences, characters right under it, of these in links, whether it is chrome, key of that text.
+TOKEN = "token bigint, parent bigint, block bigint, depth bigint, holds boolean, n bigint, chars bigint, links bigint, chrome boolean, shown bigint"
+
+
+def page_tokens(page: str) -> list[list]:
+    """The tokens of a page: its start tags by path, and the page itself (ROOT), as lists of TOKEN's columns."""
+    seen: dict[int, list] = {ROOT: [ROOT, ROOT, ROOT, 0, False, 1, 0, 0, False, 0]}
+    reader = Reader()
     for kind, *what in reader.events(page):
         if kind == "open":
-            place += 1
-            seen.setdefault(what[0], [0, place, 0, 0, False, 0])[0] += 1
+            path, parent, block, tag = what
+            if path not in seen:
+                seen[path] = [path, parent, block, seen[parent][3] + 1, tag in CONTAINER, 0, 0, 0, False, 0]
+            seen[path][5] += 1
         elif kind == "text" and (text := what[0].strip()):
-            tag, path, chrome, named = reader.top
-            slot = seen.setdefault(path or "#page", [0, place, 0, 0, False, 0])
-            slot[2] += len(text)
-            slot[3] += len(text) if any(x[0] == "a" for x in reader.stack) else 0
-            slot[4] = chrome or named
-            slot[5] = (slot[5] * 31 + zlib.crc32(text.encode("utf-8", "surrogatepass"))) % (1 << 40)
-    return seen
+            top = reader.top
+            slot = seen[top.path]
+            slot[6] += len(text)
+            slot[7] += len(text) if reader.open["a"] else 0
+            slot[8] = top.chrome or top.named
+            slot[9] = (slot[9] * 31 + zlib.crc32(text.encode("utf-8", "surrogatepass"))) % (1 << 40)
+    return list(seen.values())
 
 
-def blocks(page: str, main: str | None, fixed: frozenset[str] = frozenset()) -> list[str]:
+def blocks(page: str, main: int | None, fixed: frozenset[int] = frozenset()) -> list[str]:
     """The text blocks of the main slot, in page order, without those of the slots in fixed."""
     out: dict[int, list[str]] = {0: [], 1: [], 2: []}  # strict; without the container; without chrome by name
     now: dict[int, list[str]] = {k: [] for k in out}
@@ -158,19 +232,19 @@ def blocks(page: str, main: str | None, fixed: frozenset[str] = frozenset()) ->
                     out[k].append(text)
                 parts.clear()
 
-    reader, inside = Reader(), f"{main}>" if main else None
+    reader = Reader(main)
     for kind, *what in reader.events(page):
         if kind == "break":
             flush()
         elif kind == "text":
-            _, path, chrome, named = reader.top
-            if chrome or path in fixed:
+            top = reader.top
+            if top.chrome or top.path in fixed:
                 continue
             text = entities.unescape(what[0])
-            within = inside is None or f"{path}>".startswith(inside)
-            if within and not named:
+            within = main is None or top.within
+            if within and not top.named:
                 now[0].append(text)
-            if not named:
+            if not top.named:
                 now[1].append(text)
             if within:
                 now[2].append(text)
@@ -178,46 +252,46 @@ def blocks(page: str, main: str | None, fixed: frozenset[str] = frozenset()) ->
     return out[0] or out[1] or out[2]
 
 
-def block_of(path: str) -> str:
-    """The path without inline elements at its end: what belongs to one block of text."""
-    while path.rpartition(">")[2].split(".")[0] in INLINE:
-        path = path.rpartition(">")[0]
-    return path
-
-
 def deduce(tokens: list[dict]) -> dict:
-    """A host's template from its tokens: classes, their parents, and the container of the main slot."""
+    """A host's template from its tokens: classes, how they nest, and the container of the main slot.
+
+    A class is valid if its outermost tokens open inside one slot; a valid class whose slot belongs to the template
+    belongs to it too, beginning with the page's own class. Only tokens of the template or those that come once in
+    most pages (odd pages take them out of the page's class) can hold the main slot."""
     classes: dict[tuple, list[dict]] = defaultdict(list)
     for t in tokens:
         classes[(t["sig1"], t["sig2"])].append(t)
     class_of = {t["token"]: key for key, ts in classes.items() for t in ts}
-    root = class_of.get("#page")
-    parent_path = lambda token: token.rpartition(">")[0]
-    nested: dict[tuple, str] = {}  # class -> the slot it lies in
+    root = class_of.get(ROOT)
+    nested: dict[tuple, int] = {}  # class -> the slot it lies in
     for key, ts in classes.items():
         names = {t["token"] for t in ts}
-        tops = {parent_path(t) for t in names if t != "#page" and parent_path(t) not in names}
-        if key == root or len(tops) == 1:
-            nested[key] = "" if key == root else tops.pop()
-    mixed = {block_of(t["token"]) for t in tokens if t["chars"] and not t["constant"]}
-    fixed = {t["token"] for t in tokens if t["constant"] and t["chars"] and block_of(t["token"]) not in mixed}
+        tops = {t["parent"] for t in ts if t["token"] != ROOT and t["parent"] not in names}
+        if key != root and len(tops) == 1:
+            nested[key] = tops.pop()
+    template, grown = {root}, True
+    while grown:
+        grown = {key for key, slot in nested.items() if key not in template and class_of.get(slot) in template}
+        template |= grown
+    mixed = {t["block"] for t in tokens if t["chars"] and not t["constant"]}
+    fixed = {t["token"] for t in tokens if t["constant"] and t["chars"] and t["block"] not in mixed}
     if not any(t["chars"] > t["links"] for t in tokens if not t["chrome"] and t["token"] not in fixed):
         fixed = set()
-    text = {t["token"]: 0 if t["chrome"] or t["token"] in fixed else max(0, t["chars"] - t["links"]) for t in tokens}
-    total = sum(text.values())
-    best = None
-    n_pages = max((t.get("pages", 0) for t in tokens if t["token"] == "#page"), default=0)
-    for t in tokens:
-        token = t["token"]
-        if class_of[token] != root and 2 * t.get("once", 0) <= n_pages:
-            continue
-        tag = token.rpartition(">")[2].split(".")[0]
-        if tag not in CONTAINER:
-            continue
-        held = sum(n for other, n in text.items() if f"{other}>".startswith(f"{token}>"))
-        if held >= 0.9 * total and total:
-            best = max(best or (0, ""), (token.count(">"), token))
-    return {"main": best[1] if best else None, "fixed": sorted(fixed), "classes": len(classes), "valid": len(nested)}
+    held = {t["token"]: 0 if t["chrome"] or t["token"] in fixed else max(0, t["chars"] - t["links"]) for t in tokens}
+    total = sum(held.values())
+    for t in sorted(tokens, key=lambda t: -t["depth"]):
+        if t["token"] != ROOT and t["parent"] in held:
+            held[t["parent"]] += held[t["token"]]
+    n_pages = max((t["pages"] for t in tokens if t["token"] == ROOT), default=0)
+    best = max(
+        (
+            (t["depth"], t["token"])
+            for t in tokens
+            if t["holds"] and total and held[t["token"]] >= 0.9 * total and 2 * t["once"] > n_pages and (class_of[t["token"]] in template or 10 * t["once"] >= 9 * t["pages"])
+        ),
+        default=None,
+    )
+    return {"main": best[1] if best else None, "fixed": sorted(fixed), "classes": len(classes), "valid": len(template)}
 
 
 def host_of(url) -> F.Column:
@@ -226,21 +300,20 @@ def host_of(url) -> F.Column:
 
 def templates(pages: DataFrame, support: float = 0.5) -> DataFrame:
     """host, main (path of the main slot's container, or null), fixed (paths of constant slots), n_classes, n_valid over pages of page_id, host, html."""
-    schema = "host string, page bigint, token string, n bigint, first bigint, chars bigint, links bigint, chrome boolean, shown bigint"
+    schema = f"host string, page bigint, {TOKEN}"
+    names, kinds = zip(*(c.split() for c in schema.split(", ")), strict=True)
+    types = [{"string": pa.string(), "boolean": pa.bool_()}.get(k, pa.int64()) for k in kinds]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in in_slices(batches):
             rows = []
             for page, host, page_html in zip(*(batch.column(k).to_pylist() for k in range(3)), strict=True):
                 if page_html and page_html.strip():
-                    rows += [(host, page, token, *v) for token, v in page_tokens(page_html).items()]
-            cols = list(zip(*rows, strict=True)) or [[]] * 9
-            yield pa.RecordBatch.from_arrays(
-                [pa.array(list(c), t) for c, t in zip(cols, [pa.string(), pa.int64(), pa.string(), *[pa.int64()] * 4, pa.bool_(), pa.int64()], strict=True)],
-                names=["host", "page", "token", "n", "first", "chars", "links", "chrome", "shown"],
-            )
+                    rows += [(host, page, *v) for v in page_tokens(page_html)]
+            cols = list(zip(*rows, strict=True)) or [[]] * len(names)
+            yield pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(cols, types, strict=True)], names=names)
 
-    h = F.xxhash64("page", "n")
+    h, fixed_by_path = F.xxhash64("page", "n"), ("parent", "block", "depth", "holds")
     seen = pages.select("page_id", "host", "html").mapInArrow(run, schema).filter("n > 0")
     # pages with one text of a slot are counted first: the commonest text's share says whether the slot is constant
     seen = seen.groupBy("host", "token", "shown").agg(
@@ -251,25 +324,26 @@ def templates(pages: DataFrame, support: float = 0.5) -> DataFrame:
         F.sum("chars").alias("chars"),
         F.sum("links").alias("links"),
         F.max("chrome").alias("chrome"),
+        *(F.max(c).alias(c) for c in fixed_by_path),
     )
     added = [F.sum(c).alias(c) for c in ("sig1", "sig2", "once", "chars", "links")]
-    seen = seen.groupBy("host", "token").agg(*added, F.sum("pages").alias("pages"), F.max("pages").alias("same"), F.max("chrome").alias("chrome"))
+    seen = seen.groupBy("host", "token").agg(*added, F.sum("pages").alias("pages"), F.max("pages").alias("same"), F.max("chrome").alias("chrome"), *(F.max(c).alias(c) for c in fixed_by_path))
     seen = seen.withColumn("constant", (F.col("pages") >= 3) & (10 * F.col("same") >= 9 * F.col("pages"))).drop("same")
     seen = frozen(seen)
-    size = seen.filter("token = '#page'").select("host", F.col("pages").alias("host_pages"))
+    size = seen.filter(F.col("token") == ROOT).select("host", F.col("pages").alias("host_pages"))
     common = seen.join(size, "host").filter(F.col("pages") >= support * F.col("host_pages"))
-    token = F.struct("token", "sig1", "sig2", "pages", "once", "chars", "links", "chrome", "constant")
+    token = F.struct("token", "parent", "block", "depth", "holds", "sig1", "sig2", "pages", "once", "chars", "links", "chrome", "constant")
     per_host = common.groupBy("host").agg(F.collect_list(token).alias("tokens"))
 
     def build(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             made = [deduce(t) for t in batch.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array([m["main"] for m in made], pa.string()), pa.array([m["fixed"] for m in made], pa.list_(pa.string())), *[pa.array([m[k] for m in made], pa.int32()) for k in ("classes", "valid")]],
+                [batch.column(0), pa.array([m["main"] for m in made], pa.int64()), pa.array([m["fixed"] for m in made], pa.list_(pa.int64())), *[pa.array([m[k] for m in made], pa.int32()) for k in ("classes", "valid")]],
                 names=["host", "main", "fixed", "n_classes", "n_valid"],
             )
 
-    return per_host.mapInArrow(build, "host string, main string, fixed array<string>, n_classes int, n_valid int")
+    return per_host.mapInArrow(build, "host string, main bigint, fixed array<bigint>, n_classes int, n_valid int")
 
 
 def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", broadcast_hosts: int = 100_000) -> DataFrame:

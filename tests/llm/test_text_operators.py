@@ -281,3 +281,25 @@ def test_perplexity_at_the_edge(spark, make, clashing):
     out = {r.doc_id: r.kept for r in perplexity.classify(clashing(make([None, "", "fine text"])), none).collect()}
     assert out == {0: False, 1: False, 2: True}
     assert perplexity.classify(make([]), none).count() == 0
+
+
+@pytest.mark.parametrize("page", ["<div>" * 100_000 + "deep", "<a " * 100_000, '<a "' * 100_000 + ">", "<p>x" * 50_000 + "</q>" * 50_000, "<" * 300_000, "<script>" + "x" * 300_000])
+def test_odd_pages_take_time_in_proportion(page):
+    import time
+
+    began = time.process_time()
+    pages.page_tokens(page)
+    pages.blocks(page, None)
+    assert time.process_time() - began < 30
+
+
+def test_constant_slots_go_whatever_their_names(spark, clashing):
+    rows = [(k, "http://h/x", f"<body><div class=x1>same words here</div><div class=x2><p>text {k} of its own</p></div><div class=x3>imprint</div></body>") for k in range(8)]
+    df = clashing(spark.createDataFrame(rows, "page_id bigint, url string, html string"))
+    assert {r.page_id: r.text for r in pages.extract(df).collect()} == {k: f"text {k} of its own" for k in range(8)}
+
+
+def test_rules_with_clashing_names_and_repeated_ids(spark, make, clashing):
+    docs = make([" ".join(f"w{k}" for k in range(60))] * 6 + ["# " * 60] * 6).withColumn("doc_id", F.col("doc_id") % 4)
+    labels = spark.createDataFrame([(k % 4, int(k < 6), 0) for k in range(12)] + [(None, 1, 0)], "doc_id bigint, quality int, toxic int")
+    assert rules.apply_rules(clashing(docs), labels).count() == 12
