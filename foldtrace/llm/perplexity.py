@@ -222,9 +222,11 @@ def classify(
     min_labelled: int = 20,
     prior_bytes: int = 50,
     shard_rows: int = 2_000_000,
+    with_key: bool = False,
 ) -> DataFrame:
     """doc_id, lang, n_bytes, log_prob, perplexity (a byte), threshold, kept for documents with doc_id, text and lang;
-    labels have doc_id, quality and, if at all, toxic."""
+    labels have doc_id, quality and, if at all, toxic. With with_key
+    also text_key, the hash of the text: a row's verdict holds for rows of that id and text, whatever other rows have its id."""
     toxic = F.coalesce(F.col("toxic"), F.lit(0)) if "toxic" in labels.columns else F.lit(0)
     marks = labels.filter(F.col("doc_id").isNotNull()).groupBy("doc_id").agg(F.min(F.when((F.col("quality") == 1) & (toxic == 0), 1).when(F.col("quality") == 0, 0).otherwise(2)).alias("mark"))
     marks = frozen(marks)
@@ -235,7 +237,7 @@ def classify(
     models = models_of(grams.select("gram", each).filter("x.n > 0").select("x.m", "gram", "x.n"), order)
     model, half = (models.filter(F.col("m") == m).drop("m") for m in (0, 1))
     lang = F.coalesce(F.col("lang"), F.lit(""))
-    plain = docs.select("doc_id", lang.alias("lang"), "text")
+    plain = docs.select("doc_id", lang.alias("lang"), F.xxhash64("text").alias("text_key"), "text")
     scored = frozen(score(plain, model, "text", order, shard_rows))
     # trusted documents look better to a model that has seen them: their quantile is that of one half of them under
     # the model of the other half
@@ -263,4 +265,4 @@ def classify(
     side = F.broadcast(known) if known.count() <= 10_000 else known
     out = scored.join(side, "lang", "left").withColumn("threshold", threshold)
     good = F.col("perplexity").isNotNull() & (F.col("threshold").isNull() | (F.col("perplexity") <= F.col("threshold")))
-    return out.select("doc_id", "lang", "n_bytes", "log_prob", "perplexity", "threshold", good.alias("kept"))
+    return out.select("doc_id", "lang", "n_bytes", "log_prob", "perplexity", "threshold", good.alias("kept"), *(["text_key"] if with_key else []))
