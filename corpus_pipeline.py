@@ -22,6 +22,8 @@ from foldtrace.llm.perplexity import classify
 #: SQL has no n-gram model, no forest and no tokenizer: the pipeline is tested stage by stage instead.
 ORACLE_SQL = None
 
+BROADCAST_IDS = 2_000_000
+
 
 def _recounted(docs: DataFrame, like: DataFrame) -> DataFrame:
     if "n_chars" not in like.columns:
@@ -32,15 +34,18 @@ def _recounted(docs: DataFrame, like: DataFrame) -> DataFrame:
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents whose perplexity under the model of trusted text is within their language's limit."""
     ship(spark)
-    verdict = classify(docs.select("doc_id", "text", "lang"), table(spark, sf_dir, "labels"))
-    bad = verdict.filter(~F.col("kept")).select("doc_id")
-    return _without(docs, bad).filter(F.col("text").isNotNull() & (F.col("text") != ""))
+    verdict = classify(docs.select("doc_id", "text", "lang"), table(spark, sf_dir, "labels"), with_key=True)
+    bad = verdict.filter(~F.col("kept")).select(F.col("doc_id").alias("__id"), F.col("text_key").alias("__key"))
+    bad = frozen(bad.distinct())  # null ids too: a verdict is that of a row's id and text
+    same = F.col("doc_id").eqNullSafe(F.col("__id")) & (F.xxhash64("text") == F.col("__key"))
+    left = docs.join(F.broadcast(bad) if bad.count() <= BROADCAST_IDS else bad, same, "left_anti")
+    return left.filter(F.col("text").isNotNull() & (F.col("text") != "")).select(*docs.columns)
 
 
-def _without(docs: DataFrame, ids: DataFrame, broadcast_ids: int = 2_000_000) -> DataFrame:
+def _without(docs: DataFrame, ids: DataFrame) -> DataFrame:
     """docs whose doc_id isn't in ids: ids are broadcast up to a count, else joined."""
     ids = frozen(ids.filter("doc_id is not null").distinct())
-    side = F.broadcast(ids) if ids.count() <= broadcast_ids else unplaced(ids, "doc_id")
+    side = F.broadcast(ids) if ids.count() <= BROADCAST_IDS else unplaced(ids, "doc_id")
     return docs.join(side, "doc_id", "left_anti").select(*docs.columns)
 
 
