@@ -51,8 +51,7 @@ def match_requests(starts: DataFrame, ends: DataFrame) -> DataFrame:
     """Starts (rank, req, t) with the first end (rank, req, t) at or after them that comes before the next start of
     the same request: rank, req, t_start, t_end (null: never completed). One sort by (rank, req, t)."""
     rows = starts.select("rank", "req", "t", F.lit(0).alias("is_end")).unionByName(ends.select("rank", "req", "t", F.lit(1).alias("is_end")))
-    ahead = Window.partitionBy("rank", "req").orderBy("t", "is_end").rowsBetween(1, Window.unboundedFollowing)
-    nxt = F.first(F.struct("is_end", "t")).over(ahead)
+    nxt = F.lead(F.struct("is_end", "t")).over(Window.partitionBy("rank", "req").orderBy("t", "is_end"))
     rows = rows.withColumn("nxt", nxt).filter("is_end = 0")
     return rows.select("rank", "req", F.col("t").alias("t_start"), F.when(F.col("nxt.is_end") == 1, F.col("nxt.t")).alias("t_end"))
 

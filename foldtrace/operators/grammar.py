@@ -56,13 +56,13 @@ def _grammars(rows: list[tuple]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(cols, types, strict=True)], names=["rank", "grammar", "n_calls", "peak"])
 
 
-def induce_chunked(symbols: DataFrame, chunk: int) -> DataFrame:
+def induce_chunked(symbols: DataFrame, chunk: int, runs: bool = True) -> DataFrame:
     """The same for processes of any length: each chunk of calls is folded by itself, in parallel, and the chunks'
     grammars of a process are joined under a root that repeats equal neighbours."""
     parts = symbols.withColumn("chunk", F.floor(F.col("seq") / chunk))
     keyed = parts.withColumn("key", F.struct("rank", "chunk"))
     ids = keyed.select("rank", "chunk").distinct().withColumn("id", F.xxhash64("rank", "chunk"))
-    folded = induce(parts.select(F.xxhash64("rank", "chunk").alias("rank"), "seq", "term"))
+    folded = induce(parts.select(F.xxhash64("rank", "chunk").alias("rank"), "seq", "term"), runs)
     pieces = folded.withColumnRenamed("rank", "id").join(ids, "id").select("rank", "chunk", "grammar", "n_calls", "peak")
 
     def join(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -87,13 +87,13 @@ def offsets(unique: DataFrame, ranks: DataFrame) -> DataFrame:
     return root.unionByName(moved)
 
 
-def final_pass(unique: DataFrame, max_symbols: int = 1_000_000, buckets: int = 1) -> DataFrame:
+def final_pass(unique: DataFrame, max_bytes: int = 1_000_000, buckets: int = 1) -> DataFrame:
     """One more folding over the rules of different grammars, which share what they have in common: bodies run
-    through one induction, parted by symbols that never repeat. Serial for one bucket; above max_symbols, or with
+    through one induction, parted by symbols that never repeat. Serial for one bucket; above max_bytes of packed grammars, or with
     buckets, grammars are dealt to buckets by hash and each is folded by itself. Gives bucket, gids, grammar whose
     root's symbols are the input grammars in order; a bucket that would not shrink stays as it was."""
     total = unique.agg(F.sum(F.length("grammar")).alias("n")).head()["n"] or 0
-    buckets = max(buckets, -(-total // max_symbols))
+    buckets = max(buckets, -(-total // max_bytes))
     dealt = unique.withColumn("bucket", F.pmod(F.xxhash64("grammar"), F.lit(int(buckets))))
     lists = dealt.groupBy("bucket").agg(F.array_sort(F.collect_list(F.struct("gid", "grammar"))).alias("gs"))
 

@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.storage import numbered
+from .relational import broadcast_if_small
 
 #: Parts of a signature; a null value differs from an empty one.
 PART, NULL = "\x1f", "\x00"
@@ -60,9 +61,12 @@ def merge_pairwise(encoded: DataFrame) -> DataFrame:
 
 
 def symbolise(encoded: DataFrame, cst: DataFrame) -> DataFrame:
-    """symbols: rank, seq, term. With a per-process table the process is part of the key."""
+    """symbols: rank, seq, term. With a per-process table the process is part of the key. A table over all processes is
+    broadcast if a count finds it small enough; else both sides are dealt by signature, and adaptive execution splits
+    the calls of a hot one."""
     keys = ["rank", "sig"] if "rank" in cst.columns else ["sig"]
-    return encoded.join(cst.select(*keys, "term"), keys).select("rank", "seq", "term")
+    side = cst.select(*keys, "term")
+    return encoded.join(side if "rank" in keys else broadcast_if_small(side), keys).select("rank", "seq", "term")
 
 
 def to_local(merged: DataFrame, local: DataFrame) -> DataFrame:

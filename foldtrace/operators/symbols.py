@@ -135,12 +135,12 @@ def stack_vars(outside: DataFrame) -> DataFrame:
 
 def overlap_counts(bufs: DataFrame, length: int) -> DataFrame:
     """seg, pairs: how many pairs of buffers (seg, disp) of equal length overlap. Equal places are counted once and
-    weighted, so a busy place is one row."""
+    weighted, so a busy place is one row; the places that begin inside a buffer are added up by a window over
+    displacements, so no pair is formed."""
     at = bufs.groupBy("seg", "disp").agg(F.count("*").alias("n"))
-    a, b = at.toDF("seg", "d1", "n1"), at.toDF("seg", "d2", "n2")
-    near = a.join(b, "seg").filter((F.col("d2") > F.col("d1")) & (F.col("d2") - F.col("d1") < length)).select("seg", (F.col("n1") * F.col("n2")).alias("pairs"))
-    same = at.select("seg", F.expr("n * (n - 1) div 2").alias("pairs"))
-    return near.unionByName(same).groupBy("seg").agg(F.sum("pairs").cast("long").alias("pairs"))
+    inside = F.sum("n").over(Window.partitionBy("seg").orderBy("disp").rangeBetween(1, length - 1)) if length > 1 else F.lit(0)
+    pairs = F.col("n") * F.coalesce(inside, F.lit(0)) + F.expr("n * (n - 1) div 2")
+    return at.select("seg", pairs.alias("pairs")).groupBy("seg").agg(F.sum("pairs").cast("long").alias("pairs"))
 
 
 def overlaps(a: DataFrame, b: DataFrame, displacement: bool = True) -> DataFrame:

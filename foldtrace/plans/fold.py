@@ -23,12 +23,15 @@ class Folded:
         return grammar.expand(self.grammars)
 
 
-def fold(calls: DataFrame, runs: bool = True) -> Folded:
+def fold(calls: DataFrame, runs: bool = True, chunk: int = 10_000_000) -> Folded:
     """Global terminals first, then one grammar a process: induction sees only which symbols are equal, so the order
-    of the two steps doesn't matter, and relabelling is saved."""
+    of the two steps doesn't matter, and relabelling is saved. If any process has more than chunk calls, processes are
+    folded in chunks of that length and the chunks' grammars joined."""
     encoded = signature.compose(calls)
     cst = cut(signature.merge_hash(encoded))
-    return Folded(cst, cut(grammar.induce(signature.symbolise(encoded, cst), runs)))
+    symbols = signature.symbolise(encoded, cst)
+    longest = calls.groupBy("rank").agg(F.count("*").alias("n")).agg(F.max("n").alias("n")).head()["n"] or 0
+    return Folded(cst, cut(grammar.induce(symbols, runs) if longest <= chunk else grammar.induce_chunked(symbols, chunk, runs)))
 
 
 def calls_of(symbols: DataFrame, cst: DataFrame) -> DataFrame:

@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from ..functions.storage import cut
 from ..functions.udtf import register
-from ..operators import relational, signature
+from ..operators import relational, signature, symbols
 from ..plans.fold import fold
 from ..sources import adapters as src
 from . import sql
@@ -243,3 +243,16 @@ def approximate_signatures(spark, sf):
     """Approximate and exact counts of signatures side by side: within a tenth."""
     sig = signature.compose(src.lineitem(spark, sf)).agg(F.approx_count_distinct("sig", 0.03).alias("a"), F.countDistinct("sig").alias("n"))
     return sig.select((F.col("n") > 0).alias("counted"), (F.abs(F.col("a") - F.col("n")) <= 0.1 * F.col("n")).alias("close"))
+
+
+@query("constant_names", f"SELECT CASE func WHEN 'view' THEN 'VIEW' WHEN 'click' THEN 'CLICK' ELSE '\"' || func || '\"' END AS written, count(*) AS n FROM {sql.EVENTS} GROUP BY 1")
+def constant_names(spark, sf):
+    """Built-in objects keep their own name; anything else is written as a quoted value."""
+    quoted = F.concat(F.lit('"'), F.col("func"), F.lit('"'))
+    return src.events(spark, sf).groupBy(symbols.constants({"view": "VIEW", "click": "CLICK"}, F.col("func"), quoted).alias("written")).agg(F.count("*").alias("n"))
+
+
+@query("stratified_sample", f"SELECT func, count(*) AS n FROM {sql.EVENTS} WHERE func IN ('click', 'purchase') GROUP BY func")
+def stratified_sample(spark, sf):
+    """A share of the calls for each function: all, or none of those not named."""
+    return src.events(spark, sf).sampleBy("func", {"click": 1.0, "purchase": 1.0}, seed=7).groupBy("func").agg(F.count("*").alias("n"))

@@ -82,6 +82,17 @@ def read(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def scan(spark: SparkSession, path: str, form: str, schema: str | None = None) -> DataFrame:
+    """A table of call records in any of Spark's file forms. JSON and CSV need a schema, so that nothing is read twice
+    to infer one; text gives a column value, binaryFile Spark's own columns."""
+    if form not in ("parquet", "orc", "json", "csv", "text", "binaryFile"):
+        raise ValueError(f"unknown form {form!r}")
+    if form in ("json", "csv") and schema is None:
+        raise ValueError(f"{form} needs a schema")
+    reader = spark.read.format(form)
+    return (reader.schema(schema) if form in ("json", "csv") else reader).option("header", True).load(path)
+
+
 def events(spark: SparkSession, sf_dir: str) -> DataFrame:
     return as_calls(read(spark, sf_dir, "events"), EVENTS)
 

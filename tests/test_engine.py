@@ -13,7 +13,7 @@ from foldtrace.operators import analysis, baselines, capture, catalogue, grammar
 from foldtrace.plans import workloads as w
 from foldtrace.plans.fold import fold
 from foldtrace.schema import CALLS
-from foldtrace.sources import store
+from foldtrace.sources import adapters, store
 
 SF = "/root/testdata/sf0.001"
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
@@ -261,3 +261,30 @@ def test_query_gives_rows(spark, name):
 @needs_tables
 def test_entry(spark):
     assert entry.entry(spark).count() == 5
+
+
+@pytest.mark.parametrize("form", ["parquet", "orc", "json", "csv", "text", "binaryFile"])
+def test_file_forms(spark, tmp_path, form):
+    rows = [(k, f"f{k % 3}") for k in range(20)]
+    df = spark.createDataFrame(rows, "rank bigint, func string")
+    path = str(tmp_path / "t")
+    (df.selectExpr("func AS value") if form in ("text", "binaryFile") else df).write.format("text" if form == "binaryFile" else form).option("header", True).save(path)
+    got = adapters.scan(spark, path, form, "rank bigint, func string")
+    if form == "binaryFile":
+        assert sum(r.length for r in got.select("length").collect()) == 60
+    else:
+        assert sorted(tuple(r) for r in got.collect()) == (sorted((f,) for _, f in rows) if form == "text" else rows)
+
+
+@needs_tables
+def test_long_processes_are_folded_in_chunks(spark):
+    calls = adapters.conversations(spark, SF)
+    whole, cut = fold(calls), fold(calls, chunk=5)
+    want = sorted(map(tuple, whole.symbols().select("rank", "seq", "term").collect()))
+    assert sorted(map(tuple, cut.symbols().select("rank", "seq", "term").collect())) == want
+
+
+def test_overlap_counts_against_all_pairs(spark):
+    bufs = [(k % 3, (k * 7) % 23) for k in range(60)]
+    got = {r.seg: r.pairs for r in symbols.overlap_counts(spark.createDataFrame(bufs, "seg bigint, disp bigint"), 5).collect()}
+    assert got == {s: sum(abs(a - b) < 5 for i, (x, a) in enumerate(bufs) for y, b in bufs[:i] if x == y == s) for s in range(3)}
