@@ -52,6 +52,41 @@ def routine(gid: int, rule: int, body: sq.Body, text: dict[int, str], dialect: s
     return [*lines, "}"]
 
 
+def rule_index(unique: DataFrame) -> DataFrame:
+    """gid, rule, body (symbols with their exponents; rules are negative, terminals not): one row for each rule of the
+    different grammars, so a rule is found by its key without unpacking the grammar again."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        step = pa.list_(pa.struct([("sym", pa.int64()), ("times", pa.int64())]))
+        for batch in batches:
+            rows = []
+            for gid, data in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                rows += [(gid, r, [{"sym": s, "times": n} for s, n in body]) for r, body in enumerate(sq.unpack(data))]
+            cols = list(zip(*rows, strict=True)) or [[]] * 3
+            types = [pa.int64(), pa.int32(), step]
+            yield pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(cols, types, strict=True)], names=["gid", "rule", "body"])
+
+    return unique.select("gid", "grammar").mapInArrow(run, "gid bigint, rule int, body array<struct<sym:bigint,times:bigint>>")
+
+
+def expanded_lengths(index: DataFrame, max_depth: int = 64) -> DataFrame:
+    """gid, rule, length: calls that a rule stands for, by lookups in the index. A rule is done once all rules in its
+    body are, so rounds are as many as the grammar is deep, and nothing is expanded."""
+    parts = cut(index.select("gid", "rule", F.explode_outer("body").alias("s")).select("gid", "rule", "s.sym", "s.times"))
+    own = parts.groupBy("gid", "rule").agg(F.coalesce(F.sum(F.when(F.col("sym") >= 0, F.col("times"))), F.lit(0)).alias("own"), F.coalesce(F.sum(F.when(F.col("sym") < 0, 1)), F.lit(0)).alias("inner"))
+    own = cut(own)
+    uses = cut(parts.filter("sym < 0").select("gid", "rule", (-F.col("sym")).cast("int").alias("used"), "times"))
+    done = cut(own.filter("inner = 0").select("gid", "rule", F.col("own").alias("length")))
+    for _ in range(max_depth):
+        met = uses.join(done.withColumnRenamed("rule", "used"), ["gid", "used"]).groupBy("gid", "rule").agg(F.sum(F.col("times") * F.col("length")).alias("more"), F.count("*").alias("met"))
+        ready = own.join(met, ["gid", "rule"]).filter("met = inner").select("gid", "rule", (F.col("own") + F.col("more")).alias("length"))
+        new = cut(ready.join(done.select("gid", "rule"), ["gid", "rule"], "left_anti"))
+        if new.isEmpty():
+            return done
+        done = cut(done.unionByName(new))
+    raise RuntimeError("rules are nested too deep")
+
+
 def generate(unique: DataFrame, cst: DataFrame, dialect: str = "python") -> DataFrame:
     """gid, fn_id (rule), line_no, text: the routines of all different grammars. A grammar's own terminals come with
     it, so no task needs the whole signature table."""

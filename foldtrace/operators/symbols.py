@@ -114,6 +114,18 @@ def deferred(creations: DataFrame, completions: DataFrame) -> DataFrame:
     return match_requests(creations, completions).withColumnRenamed("t_end", "known_at")
 
 
+def deferred_groups(memberships: DataFrame, completions: DataFrame, uses: DataFrame) -> DataFrame:
+    """Ids of groups whose creation doesn't block: memberships (group_inst, created, rank, req), completions (rank,
+    req, t), uses (rank, group_inst, t). The id is agreed as for any group, but a member knows it from the first call
+    that completes its request. Uses with known_at, sym and back_filled: whether the use came before the id was known,
+    so that its record is completed afterwards. A use whose request never completes keeps a null sym."""
+    agreed = groups(memberships.select("group_inst", "created", "rank"))
+    known = completions.groupBy("rank", "req").agg(F.min("t").alias("known_at"))
+    member = memberships.select("group_inst", "rank", "req").distinct().join(known, ["rank", "req"]).join(agreed, "group_inst")
+    out = uses.join(member.select("rank", "group_inst", "known_at", "sym"), ["rank", "group_inst"], "left")
+    return out.select(*uses.columns, "known_at", "sym", (F.col("t") < F.col("known_at")).alias("back_filled"))
+
+
 def buffers(ptrs: DataFrame, segments: DataFrame, width: int, displacement: bool = True, how: str = "inner") -> DataFrame:
     """Pointers (space, addr, ...) in live segments (space, device, seg, base, len): adds seg, device, disp. Addresses
     are cut into bins of a width; a segment is in each bin it touches, so the join is a hash join."""

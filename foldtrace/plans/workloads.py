@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 from ..sources.adapters import params_of, read
 
 NULL_PEER = "null_peer"
+EPOCH_US = 1_000_000_000_000
 
 
 def processes(spark: SparkSession, sf_dir: str, table: str, n: int | None = None) -> DataFrame:
@@ -127,6 +128,22 @@ def ring(ranks: DataFrame, n: int, iters: int = 10) -> DataFrame:
     return emit(ranks, iters, [_p2p("sendrecv", _peer(F.pmod(F.col("rank") + 1, F.lit(n)))), _p2p("sendrecv", _peer(F.pmod(F.col("rank") - 1, F.lit(n))))])
 
 
+def refining_mesh(steps: DataFrame, rows: int, cols: int, levels: int = 4) -> DataFrame:
+    """A wrapped mesh that refines: steps (rank, step, epoch) exchange with the next place of their row and column, as
+    far away as the epoch's level says (one more each epoch, from the start again after the last level). An epoch
+    begins at a multiple of EPOCH_US."""
+    r, c = F.floor(F.col("rank") / cols), F.col("rank") % cols
+    far = 1 + F.col("epoch") % levels
+    slots = [
+        _p2p("sendrecv", _peer(r * cols + F.pmod(c + far, F.lit(cols)))),
+        _p2p("sendrecv", _peer(F.pmod(r + far, F.lit(rows)) * cols + c)),
+    ]
+    each = F.array(*[F.struct(F.lit(k).alias("slot"), F.lit(func).alias("func"), params_of(params).alias("params")) for k, (func, params) in enumerate(slots)])
+    out = steps.select("rank", "step", "epoch", F.explode(each).alias("c"))
+    seq = F.col("step") * len(slots) + F.col("c.slot")
+    return out.select("rank", seq.alias("seq"), F.lit("0").alias("tid_raw"), "c.func", "c.params", (F.col("epoch") * EPOCH_US + seq).cast("long").alias("t_start_us"), F.lit(1.0).alias("dur"))
+
+
 def refining(ranks: DataFrame, n: int, iters: int = 40, epoch: int = 10) -> DataFrame:
     """A ring whose second neighbour moves on once an epoch, like a mesh that refines now and then."""
     e = F.floor(F.col("it") / epoch)

@@ -203,6 +203,20 @@ def deferred_group_ids(spark, sf):
     return symbols.deferred(e.filter("func = 'click'"), e.filter("func = 'purchase'"))
 
 
+@query("deferred_group_uses", """WITH m AS (SELECT s_suppkey AS rank, CAST(s_nationkey AS BIGINT) AS group_inst, 0 AS sym FROM supplier
+    UNION ALL SELECT s_suppkey, 100 + n_regionkey, 1 FROM supplier JOIN nation ON s_nationkey = n_nationkey),
+  u AS (SELECT *, CASE WHEN rank % 5 <> 0 THEN rank % 7 + sym END AS known_at FROM m, (VALUES (0), (3), (8)) AS x(t))
+  SELECT rank, group_inst, CAST(t AS BIGINT) AS t, CAST(known_at AS BIGINT) AS known_at, CASE WHEN known_at IS NOT NULL THEN CAST(sym AS BIGINT) END AS sym, t < known_at AS back_filled FROM u""")
+def deferred_group_uses(spark, sf):
+    """Nations and their regions as groups created without blocking; every fifth process never completes a request."""
+    m = _members(spark, sf).join(_regions(spark, sf), "nation").select(F.col("rank").cast("long").alias("rank"), "nation", "region")
+    rows = m.select(F.col("nation").alias("group_inst"), F.lit(0).alias("created"), "rank", F.lit(0).alias("req"))
+    rows = rows.unionByName(m.select((100 + F.col("region")).alias("group_inst"), F.lit(1).alias("created"), "rank", F.lit(1).alias("req")))
+    done = rows.filter("rank % 5 <> 0").select("rank", "req", (F.col("rank") % 7 + F.col("req")).alias("t"))
+    uses = rows.select("rank", "group_inst", F.explode(F.array(*[F.lit(t).cast("long") for t in (0, 3, 8)])).alias("t"))
+    return symbols.deferred_groups(rows, done.unionByName(done.withColumn("t", F.col("t") + 20)), uses)
+
+
 # buffers ------------------------------------------------------------------------------------------
 
 _SEGS = "(SELECT p_partkey AS seg, p_partkey % 2 AS device, sum(p_size) OVER (ORDER BY p_partkey) - p_size AS base, p_size AS len, p_partkey % 10 = 0 AS freed FROM part)"

@@ -21,6 +21,15 @@ def decoded_cst(spark, sf):
     return known.select("term", "func", "family", "completion", F.size("params").alias("n_params"))
 
 
+@query("rule_index_lengths", f"""SELECT user_id AS rank, count(*) AS calls FROM events GROUP BY user_id""")
+def rule_index_lengths(spark, sf):
+    """Calls of each process from the rule index: the length of its grammar's first rule."""
+    folded = fold(src.events(spark, sf))
+    unique = folded.unique()
+    lengths = skeleton.expanded_lengths(skeleton.rule_index(unique)).filter("rule = 0").select("gid", F.col("length").alias("calls"))
+    return merge.owners(folded.grammars, unique).select("gid", F.explode("ranks").alias("rank")).join(lengths, "gid").select("rank", "calls")
+
+
 def _lines(name):
     def run(spark, sf):
         folded = fold(src.TRACES[name](spark, sf))

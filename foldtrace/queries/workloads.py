@@ -143,14 +143,43 @@ def mg_displacements(spark, sf):
     return out
 
 
-@query("torus_patterns", "SELECT CAST(3 AS BIGINT) AS unique_grammars, count(*) AS ranks FROM supplier")
+@query("torus_patterns", """WITH g AS (SELECT s_suppkey AS rank, s_suppkey // side AS r, s_suppkey % side AS c, side FROM supplier, """ + _SIDE + """ WHERE s_suppkey < side * side),
+  d AS (SELECT rank, ((r + side - 1) % side) * side + c - rank AS up, ((r + 1) % side) * side + c - rank AS down,
+    r * side + (c + side - 1) % side - rank AS before, r * side + (c + 1) % side - rank AS after FROM g)
+  SELECT count(DISTINCT (up, down, before, after)) AS unique_grammars, count(*) AS ranks FROM d""")
 def torus_patterns(spark, sf):
+    """The wrapped mesh: one pattern inside, the others where a row or column closes."""
+    ids, side = _supplier(spark, sf)
+    return _patterns(w.mesh2d(ids, side, side, wrap=True))
+
+
+@query("refining_mesh_signatures", """WITH p AS (SELECT side, (SELECT min(year(o_orderdate) * 12 + month(o_orderdate)) FROM orders) AS m0 FROM """ + _SIDE + """),
+  s AS (SELECT DISTINCT o_custkey % (side * side) AS rank, side, 1 + (year(o_orderdate) * 12 + month(o_orderdate) - m0) % 4 AS far, year(o_orderdate) * 12 + month(o_orderdate) - m0 AS epoch FROM orders, p),
+  x AS (SELECT epoch, (rank // side) * side + (rank % side + far) % side - rank AS d FROM s UNION SELECT epoch, ((rank // side + far) % side) * side + rank % side - rank FROM s),
+  f AS (SELECT d, min(epoch) AS first FROM x GROUP BY d)
+  SELECT CAST(e AS BIGINT) AS epochs, count(*) AS signatures FROM f, (VALUES (1), (2), (3), (4), (8), (24)) AS t(e) WHERE first < e GROUP BY e""")
+def refining_mesh_signatures(spark, sf):
+    """Signatures of a mesh that refines each month of orders: they grow with new levels, then no more."""
+    from ..sources.adapters import read
+
+    _, side = _supplier(spark, sf)
+    month = F.year("o_orderdate") * 12 + F.month("o_orderdate")
+    orders = read(spark, sf, "orders").select((F.col("o_custkey") % (side * side)).cast("long").alias("rank"), month.alias("month"), F.col("o_orderkey").alias("step"))
+    steps = orders.select("rank", "step", (F.col("month") - (orders.agg(F.min("month")).first()[0] or 0)).cast("long").alias("epoch"))
+    calls = signature.compose(REL(w.refining_mesh(steps, side, side)))
+    first = calls.groupBy("sig").agg(F.floor(F.min("t_start_us") / w.EPOCH_US).alias("first"))
+    at = F.explode(F.array(*[F.lit(e).cast("long") for e in (1, 2, 3, 4, 8, 24)]))
+    return first.select("first", at.alias("epochs")).filter("first < epochs").groupBy("epochs").agg(F.count("*").alias("signatures"))
+
+
+@query("ring_patterns", "SELECT count(DISTINCT CASE WHEN s_suppkey = 0 THEN 0 WHEN s_suppkey = n - 1 THEN 2 ELSE 1 END) AS unique_grammars, count(*) AS ranks FROM supplier, (SELECT count(*) AS n FROM supplier)")
+def ring_patterns(spark, sf):
     """A closed line: one pattern inside and one at each end."""
     ids = w.processes(spark, sf, "supplier")
     return _patterns(w.ring(ids, ids.count()))
 
 
-@query("sedov_signatures_by_epoch", "SELECT e + 1 AS epochs, 2 * (1 + (e + 1)) + (e + 1) * 0 AS signatures FROM range(4) t(e)")
+@query("sedov_signatures_by_epoch", "SELECT e + 1 AS epochs, 2 * (1 + (e + 1)) AS signatures FROM range(4) t(e)")
 def sedov_signatures_by_epoch(spark, sf):
     """Signatures grow with refinements, not with iterations: a displacement of each epoch and its wrapped twin."""
     ids = w.processes(spark, sf, "supplier")

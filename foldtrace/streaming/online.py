@@ -8,6 +8,7 @@ State grows with the grammar, not with the calls.
 
 from __future__ import annotations
 
+import heapq
 import pickle
 from collections.abc import Iterator
 
@@ -92,6 +93,67 @@ def request_pairs(starts: DataFrame, ends: DataFrame, within: str = "24 hours",
     return a.join(b, on).select("a.rank", "a.req", F.col("a.ts").alias("t_start"), F.col("b.ts").alias("t_end"))
 
 
+class Matching(StatefulProcessor):
+    """Sends and receives of one channel (src, dst, tag) in the order of the channel: the k-th meets the k-th. State
+    is what still waits for its partner, and never both kinds at once."""
+
+    def init(self, handle: StatefulProcessorHandle) -> None:
+        self.state = handle.getValueState("waiting", "data binary")
+
+    def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timerValues) -> Iterator[pd.DataFrame]:
+        matched, queues = pickle.loads(self.state.get()[0]) if self.state.exists() else (0, ([], []))
+        for batch in rows:
+            for seq, received in zip(batch["seq"].tolist(), batch["received"].tolist(), strict=True):
+                queues[received].append(seq)
+        for q in queues:
+            q.sort()
+        n = min(map(len, queues))
+        pairs = [(int(key[0]), int(key[1]), int(key[2]), matched + k + 1, queues[0][k], queues[1][k]) for k in range(n)]
+        self.state.update((pickle.dumps((matched + n, (queues[0][n:], queues[1][n:]))),))
+        yield pd.DataFrame(pairs, columns=["src", "dst", "tag", "k", "send_seq", "recv_seq"]).astype("int64")
+
+    def close(self) -> None:
+        pass
+
+
+def message_pairs(sends: DataFrame, recvs: DataFrame) -> DataFrame:
+    """src, dst, tag, k, send_seq, recv_seq of two streams (src, dst, tag, seq), as the batch match gives them. A
+    channel's messages don't overtake each other; each of the two streams brings a channel's rows in order."""
+    one = lambda df, received: df.select(*[F.col(c).cast("long").alias(c) for c in ("src", "dst", "tag", "seq")], F.lit(received).alias("received"))
+    both = one(sends, 0).unionByName(one(recvs, 1))
+    return both.groupBy("src", "dst", "tag").transformWithStateInPandas(Matching(), "src bigint, dst bigint, tag bigint, k bigint, send_seq bigint, recv_seq bigint", "Append", "None")
+
+
+class Pool(StatefulProcessor):
+    """Symbols of one pool online: live objects, free ids and how many were ever used are the state."""
+
+    def init(self, handle: StatefulProcessorHandle) -> None:
+        self.state = handle.getValueState("pool", "data binary")
+
+    def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timerValues) -> Iterator[pd.DataFrame]:
+        live, free, used = pickle.loads(self.state.get()[0]) if self.state.exists() else ({}, [], 0)
+        out = []
+        for t, birth, obj in sorted(x for batch in rows for x in zip(batch["t"].tolist(), batch["birth"].tolist(), batch["obj"].tolist(), strict=True)):
+            if birth:
+                live[obj] = heapq.heappop(free) if free else used
+                used = max(used, live[obj] + 1)
+                out.append((int(key[0]), str(key[1]), obj, t, live[obj]))
+            elif obj in live:
+                heapq.heappush(free, live.pop(obj))
+        self.state.update((pickle.dumps((live, free, used)),))
+        yield pd.DataFrame(out, columns=["rank", "pool", "obj", "born", "sym"]).astype({"rank": "int64", "obj": "int64", "born": "int64", "sym": "int64"})
+
+    def close(self) -> None:
+        pass
+
+
+def symbol_ids(changes: DataFrame) -> DataFrame:
+    """rank, pool, obj, born, sym of a stream of births and deaths (rank, pool, obj, t, birth: 1 or 0): the smallest
+    free id of a pool of handles (by type), requests (by creating signature) or threads, as the batch form gives it.
+    Each batch in order of time with deaths first, batches in order of arrival; state is the live objects."""
+    return changes.groupBy("rank", "pool").transformWithStateInPandas(Pool(), "rank bigint, pool string, obj bigint, born bigint, sym bigint", "Append", "None")
+
+
 class Recording(StatefulProcessor):
     """Partial tracing online: the switch of each process (on and off marks are functions) is the state."""
 

@@ -288,3 +288,20 @@ def test_overlap_counts_against_all_pairs(spark):
     bufs = [(k % 3, (k * 7) % 23) for k in range(60)]
     got = {r.seg: r.pairs for r in symbols.overlap_counts(spark.createDataFrame(bufs, "seg bigint, disp bigint"), 5).collect()}
     assert got == {s: sum(abs(a - b) < 5 for i, (x, a) in enumerate(bufs) for y, b in bufs[:i] if x == y == s) for s in range(3)}
+
+
+def test_rule_index_expands_to_the_grammar(spark):
+    from foldtrace.functions import sequitur as sq
+    from foldtrace.operators import skeleton
+
+    seqs = [[1, 2, 1, 2, 3] * 9 + [4], [5] * 30, [], [1, 2, 3, 1, 2, 3, 7, 1, 2, 3] * 4]
+    unique = spark.createDataFrame([(k, bytearray(sq.pack(sq.fold(s)))) for k, s in enumerate(seqs)], "gid bigint, grammar binary")
+    index = skeleton.rule_index(unique)
+    rules = {(r.gid, r.rule): r.body for r in index.collect()}
+
+    def expand(gid, rule):
+        return [x for s in rules[gid, rule] for _ in range(s.times) for x in ([s.sym] if s.sym >= 0 else expand(gid, -s.sym))]
+
+    assert [expand(k, 0) for k in range(len(seqs))] == seqs
+    got = {(r.gid, r.rule): r.length for r in skeleton.expanded_lengths(index).collect()}
+    assert got == {key: len(expand(*key)) for key in rules}

@@ -105,3 +105,34 @@ def test_request_pairs_online(spark, tmp_path):
         df.coalesce(1).write.parquet(str(tmp_path / name))
     a, b = (spark.readStream.schema("rank bigint, req bigint, ts timestamp").parquet(str(tmp_path / n)) for n in ("starts", "ends"))
     assert run(online.request_pairs(a, b, "1 MINUTE"), tmp_path, "append", "pairs").count() == 10
+
+
+def test_messages_online_equal_batch(spark, tmp_path, rocks):
+    from foldtrace.operators import analysis
+
+    rows = [(k % 2, k % 3, k % 2, k) for k in range(40)]
+    schema = "src bigint, dst bigint, tag bigint, seq bigint"
+    for part in (rows[:15], rows[15:]):
+        spark.createDataFrame(part, schema).coalesce(1).write.mode("append").parquet(str(tmp_path / "sends"))
+        spark.createDataFrame([(*r[:3], r[3] + 100) for r in part if r[3] % 5], schema).coalesce(1).write.mode("append").parquet(str(tmp_path / "recvs"))
+        time.sleep(1.1)
+    a, b = (spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / n)) for n in ("sends", "recvs"))
+    got = run(online.message_pairs(a, b), tmp_path, "append", "messages")
+    want = analysis.match_p2p(spark.read.parquet(str(tmp_path / "sends")), spark.read.parquet(str(tmp_path / "recvs")), "inner")
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.select(*got.columns).collect()))
+
+
+def test_symbols_online_equal_batch(spark, tmp_path, rocks):
+    from foldtrace.operators import symbols
+
+    lives = [(k % 2, "ab"[k % 3 % 2], k, 3 * k, 3 * k + 5 + 11 * (k % 4) if k % 5 else None) for k in range(40)]
+    df = spark.createDataFrame(lives, "rank bigint, otype string, obj bigint, born bigint, died bigint")
+    marks = sorted([(r, o, x, b, 1) for r, o, x, b, _ in lives] + [(r, o, x, d, 0) for r, o, x, _, d in lives if d is not None], key=lambda m: (m[3], m[4]))
+    cut = next(k for k in range(len(marks) // 2, len(marks)) if marks[k][3] != marks[k - 1][3])
+    for part in (marks[:cut], marks[cut:]):
+        spark.createDataFrame(part, "rank bigint, pool string, obj bigint, t bigint, birth int").coalesce(1).write.mode("append").parquet(str(tmp_path / "marks"))
+        time.sleep(1.1)
+    changes = spark.readStream.schema("rank bigint, pool string, obj bigint, t bigint, birth int").option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "marks"))
+    got = run(online.symbol_ids(changes), tmp_path, "append", "ids").collect()
+    want = symbols.handles(df).select("rank", "otype", "obj", "born", "sym").collect()
+    assert sorted(map(tuple, got)) == sorted(map(tuple, want))
