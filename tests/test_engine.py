@@ -258,6 +258,34 @@ def test_query_gives_rows(spark, name):
     assert entry.queries()[name](spark, SF).count() > 0
 
 
+@pytest.fixture
+def tables(spark, tmp_path):
+    """Writes tables of its own: name -> SELECT over range(n); gives their folder and DuckDB's view of them."""
+    con = duckdb.connect()
+
+    def make(**selects):
+        for name, select in selects.items():
+            con.execute(f"COPY ({select}) TO '{tmp_path}/{name}.parquet' (FORMAT parquet)")
+            con.execute(f"CREATE OR REPLACE VIEW {name} AS SELECT * FROM read_parquet('{tmp_path}/{name}.parquet')")
+        return str(tmp_path), con
+
+    return make
+
+
+def both(spark, tables, name, **selects):
+    """A query's rows over tables of its own, once they equal SQL's."""
+    sf, con = tables(**selects)
+    got = entry.queries()[name](spark, sf).toPandas()
+    assert _rows(got) == _rows(con.execute(entry.oracle_sql()[name]).df())
+    return got
+
+
+def test_fixed_sizes_over_suppliers(spark, tables):
+    got = both(spark, tables, "bt_signatures", supplier="SELECT i AS s_suppkey FROM range(70) t(i)")
+    assert sorted(got.ranks) == [4, 9, 16, 36] and set(got[got.ranks == 16].grammars) == {7}
+    assert both(spark, tables, "bt_signatures", supplier="SELECT i AS s_suppkey FROM range(3) t(i)").empty
+
+
 @needs_tables
 def test_entry(spark):
     assert entry.entry(spark).count() == 5
