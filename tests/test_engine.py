@@ -286,6 +286,11 @@ def test_fixed_sizes_over_suppliers(spark, tables):
     assert both(spark, tables, "bt_signatures", supplier="SELECT i AS s_suppkey FROM range(3) t(i)").empty
 
 
+def test_sizes_by_place_over_suppliers(spark, tables):
+    got = both(spark, tables, "sp_signatures", supplier="SELECT i AS s_suppkey FROM range(70) t(i)")
+    assert sorted(got.ranks) == [4, 9, 16, 36] and list(got[got.ranks == 16].grammars) == [15] and list(got[got.ranks == 36].signatures) == [37]
+
+
 @needs_tables
 def test_entry(spark):
     assert entry.entry(spark).count() == 5
