@@ -291,6 +291,11 @@ def test_sizes_by_place_over_suppliers(spark, tables):
     assert sorted(got.ranks) == [4, 9, 16, 36] and list(got[got.ranks == 16].grammars) == [15] and list(got[got.ranks == 36].signatures) == [37]
 
 
+def test_rings_of_suppliers(spark, tables):
+    got = both(spark, tables, "mg_displacements", supplier="SELECT i AS s_suppkey FROM range(40) t(i)")
+    assert sorted(got.ranks) == [2, 10, 40]
+
+
 @needs_tables
 def test_entry(spark):
     assert entry.entry(spark).count() == 5
