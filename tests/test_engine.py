@@ -296,6 +296,15 @@ def test_rings_of_suppliers(spark, tables):
     assert sorted(got.ranks) == [2, 10, 40]
 
 
+def test_phases_of_suppliers(spark, tables):
+    sf, _ = tables(supplier="SELECT i AS s_suppkey FROM range(20) t(i)")
+    got = {(r.ranks, r.phases): r for r in entry.queries()["phase_signatures"](spark, sf).collect()}
+    assert sorted(got) == [(5, "all"), (5, "solve"), (20, "all"), (20, "solve")]
+    assert [got[n, "all"].grammars for n in (5, 20)] == [5, 20]
+    halves = {c - p for c, p in w.tree_parents(20).items()}
+    assert got[20, "solve"].signatures == 4 * len(halves)  # send and receive, up and down
+
+
 @needs_tables
 def test_entry(spark):
     assert entry.entry(spark).count() == 5
