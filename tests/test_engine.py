@@ -305,6 +305,15 @@ def test_phases_of_suppliers(spark, tables):
     assert got[20, "solve"].signatures == 4 * len(halves)  # send and receive, up and down
 
 
+def test_growth_of_meshes_of_tables(spark, tables):
+    nation = "SELECT i AS n_nationkey FROM range(25) t(i)"
+    few, _ = tables(supplier="SELECT i AS s_suppkey FROM range(4) t(i)", nation=nation)
+    assert [r.series for r in entry.queries()["mesh_growth"](spark, few).collect()] == ["iterations"]
+    one, _ = tables(supplier="SELECT i AS s_suppkey FROM range(9) t(i)", nation=nation)
+    found = {r.series: r.growth for r in entry.queries()["mesh_growth"](spark, one).collect()}
+    assert found == {"ranks": None, "iterations": "constant"}  # one size shows no growth
+
+
 @needs_tables
 def test_entry(spark):
     assert entry.entry(spark).count() == 5
