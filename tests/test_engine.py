@@ -314,6 +314,12 @@ def test_growth_of_meshes_of_tables(spark, tables):
     assert found == {"ranks": None, "iterations": "constant"}  # one size shows no growth
 
 
+def test_growth_over_users(spark, tables):
+    rows = "SELECT i AS event_id, TIMESTAMP '2024-01-01' + INTERVAL (i) SECOND AS ts, i % 100 AS user_id, 'f' || i % 3 AS event_type, 1.0 AS value, '{\"k\": ' || CAST(sqrt(i % 100) AS INT) || '}' AS props FROM range(900) t(i)"
+    got = both(spark, tables, "growth_slope", events=rows)
+    assert dict(zip(got.series, got.growth, strict=True)) == {"calls": "linear", "functions": "constant", "signatures": "sublinear"}
+
+
 @needs_tables
 def test_entry(spark):
     assert entry.entry(spark).count() == 5
