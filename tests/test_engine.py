@@ -320,6 +320,12 @@ def test_growth_over_users(spark, tables):
     assert dict(zip(got.series, got.growth, strict=True)) == {"calls": "linear", "functions": "constant", "signatures": "sublinear"}
 
 
+def test_coverage_of_parts(spark, tables):
+    got = both(spark, tables, "coverage_profiles", part="SELECT i AS p_partkey, i % 3 AS p_size FROM range(100) t(i)").set_index("tool")
+    assert got.functions.to_dict() == {"full": 100, "P": 56, "Q": 100}
+    assert list(got.loc["P"])[1:] == [True, False, False, False, False] and list(got.loc["full"])[1:] == [True, True, True, False, False]
+
+
 @needs_tables
 def test_entry(spark):
     assert entry.entry(spark).count() == 5
