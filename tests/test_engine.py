@@ -326,6 +326,26 @@ def test_coverage_of_parts(spark, tables):
     assert list(got.loc["P"])[1:] == [True, False, False, False, False] and list(got.loc["full"])[1:] == [True, True, True, False, False]
 
 
+def hist_ratio_of(con, value):
+    """The ratio of the histogram codec with 8 bins, by SQL; value over DuckDB's events."""
+    from foldtrace.queries import sql
+
+    return con.execute(f"""WITH e AS (SELECT rank, func, seq, {value} AS v FROM (SELECT *, dur, t - lag(t) OVER (PARTITION BY rank, func ORDER BY seq) AS ivl, t - min(t) OVER (PARTITION BY rank) AS zero FROM {sql.EVENTS})),
+      b AS (SELECT *, CASE WHEN v > 0 THEN CAST(ceil(ln(v) / ln(1.1) - 1e-9) AS INT) ELSE -1000000 END AS bin FROM e),
+      c AS (SELECT rank, func, bin, count(*) AS n FROM (SELECT *, row_number() OVER (PARTITION BY rank, func ORDER BY seq) AS nth FROM b) WHERE nth <= 100 GROUP BY ALL),
+      d AS (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY rank, func ORDER BY n DESC, bin) AS code FROM c) WHERE code <= 8)
+      SELECT 64.0 * count(*) / (count(code) * 4 + (count(*) - count(code)) * 65 + 16 * (SELECT count(*) FROM d)) FROM b LEFT JOIN d USING (rank, func, bin)""").fetchall()[0][0]
+
+
+@needs_tables
+def test_saved_seconds_are_of_the_table(spark, oracle):
+    got = {r.codec: r for r in entry.queries()["io_saved_model"](spark, SF).collect()}
+    n = oracle.sql("SELECT count(*) FROM events").fetchall()[0][0]
+    assert len(got) == 6 and {r.raw_io for r in got.values()} == {round(16 * n / 1e6, 2)}
+    coded = sum(8 * n / hist_ratio_of(oracle, v) for v in ("dur", "coalesce(ivl, zero)"))
+    assert abs(got["histogram"].saved - (16 * n - coded) / 1e6) < 0.006
+
+
 @needs_tables
 def test_entry(spark):
     assert entry.entry(spark).count() == 5
