@@ -346,6 +346,14 @@ def test_saved_seconds_are_of_the_table(spark, oracle):
     assert abs(got["histogram"].saved - (16 * n - coded) / 1e6) < 0.006
 
 
+@needs_tables
+def test_total_ratio_is_of_the_table(spark, oracle):
+    got = {r.codec: r for r in entry.queries()["published_ratio_check"](spark, SF).collect()}
+    assert len(got) == 6 and all(r.agrees for r in got.values())
+    d, i = (hist_ratio_of(oracle, v) for v in ("dur", "coalesce(ivl, zero)"))
+    assert abs(got["histogram"].total - 2 / (1 / d + 1 / i)) < 0.006
+
+
 @needs_tables
 def test_entry(spark):
     assert entry.entry(spark).count() == 5
