@@ -75,6 +75,7 @@ class _PathKeys(dict):
 
 _path_key = _PathKeys()
 ROOT = 0
+WRITTEN_ROOT = "#page"
 
 
 class Element(NamedTuple):
@@ -252,21 +253,43 @@ def blocks(page: str, main: int | None, fixed: frozenset[int] = frozenset()) ->
     return out[0] or out[1] or out[2]
 
 
+def placed(tokens: list[dict]) -> list[dict]:
+    """Tokens whose path is written out (">body>nav.menu", the page itself WRITTEN_ROOT), with what the path says: parent,
+    block, depth, holds. Where no counts are given, the tokens with the page's own vector come once in every page."""
+    page = next(((t["sig1"], t["sig2"]) for t in tokens if t["token"] == WRITTEN_ROOT), None)
+    made = []
+    for t in tokens:
+        steps = [] if t["token"] == WRITTEN_ROOT else t["token"].split(">")[1:]
+        tags = [x.split(".")[0] for x in steps]
+        n = len(steps)
+        while n and tags[n - 1] in INLINE:
+            n -= 1
+        path = lambda k, steps=steps: "".join(f">{x}" for x in steps[:k]) or WRITTEN_ROOT
+        holds = bool(tags) and tags[-1] in CONTAINER
+        once = int((t["sig1"], t["sig2"]) == page)
+        made.append({"parent": path(len(steps) - 1) if steps else WRITTEN_ROOT, "block": path(n), "depth": len(steps), "holds": holds, "pages": 1, "once": once, **t, "token": path(len(steps))})
+    return made
+
+
 def deduce(tokens: list[dict]) -> dict:
-    """A host's template from its tokens: classes, how they nest, and the container of the main slot.
+    """A host's template from its tokens: classes, how they nest, and the container of the main slot. Paths are numbers,
+    with the columns of TOKEN, or written out (``placed``).
 
     A class is valid if its outermost tokens open inside one slot; a valid class whose slot belongs to the template
     belongs to it too, beginning with the page's own class. Only tokens of the template or those that come once in
     most pages (odd pages take them out of the page's class) can hold the main slot."""
+    page = ROOT
+    if any(isinstance(t["token"], str) for t in tokens):
+        tokens, page = placed(tokens), WRITTEN_ROOT
     classes: dict[tuple, list[dict]] = defaultdict(list)
     for t in tokens:
         classes[(t["sig1"], t["sig2"])].append(t)
     class_of = {t["token"]: key for key, ts in classes.items() for t in ts}
-    root = class_of.get(ROOT)
+    root = class_of.get(page)
     nested: dict[tuple, int] = {}  # class -> the slot it lies in
     for key, ts in classes.items():
         names = {t["token"] for t in ts}
-        tops = {t["parent"] for t in ts if t["token"] != ROOT and t["parent"] not in names}
+        tops = {t["parent"] for t in ts if t["token"] != page and t["parent"] not in names}
         if key != root and len(tops) == 1:
             nested[key] = tops.pop()
     template, grown = {root}, True
@@ -280,9 +303,9 @@ def deduce(tokens: list[dict]) -> dict:
     held = {t["token"]: 0 if t["chrome"] or t["token"] in fixed else max(0, t["chars"] - t["links"]) for t in tokens}
     total = sum(held.values())
     for t in sorted(tokens, key=lambda t: -t["depth"]):
-        if t["token"] != ROOT and t["parent"] in held:
+        if t["token"] != page and t["parent"] in held:
             held[t["parent"]] += held[t["token"]]
-    n_pages = max((t["pages"] for t in tokens if t["token"] == ROOT), default=0)
+    n_pages = max((t["pages"] for t in tokens if t["token"] == page), default=0)
     best = max(
         (
             (t["depth"], t["token"])

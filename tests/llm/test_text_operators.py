@@ -79,6 +79,20 @@ def test_equal_vectors_make_classes():
     assert made["main"] == ">body>article" and made["classes"] == 4 and made["valid"] == 4
 
 
+def test_written_paths_make_the_template_of_numbers():
+    """The same tokens by number, as a page gives them, and by written path; the page's own text, one slot and the inline element in it are constant."""
+    page = "Site<body><nav>menu</nav><article class=a><p>own text of this page <b>in bold</b></p><div class=ad>buy <i>now</i></div></article></body>"
+    written = ["#page", ">body", ">body>nav", ">body>article.a", ">body>article.a>p", ">body>article.a>p>b", ">body>article.a>div.ad", ">body>article.a>div.ad>i"]
+    names = [c.split()[0] for c in pages.TOKEN.split(", ")]
+    numbers = [{**dict(zip(names, t, strict=True)), "sig1": 1, "sig2": 0, "pages": 1, "once": 1, "constant": ".ad" in w or w == "#page"} for t, w in zip(pages.page_tokens(page), written, strict=True)]
+    paths = [{k: t[k] for k in ("sig1", "sig2", "chars", "links", "chrome", "constant")} | {"token": w} for t, w in zip(numbers, written, strict=True)]
+    by_number, by_path = pages.deduce(numbers), pages.deduce(paths)
+    name = dict(zip([t["token"] for t in numbers], written, strict=True))
+    assert by_path["main"] == name[by_number["main"]] == ">body>article.a"
+    assert by_path["fixed"] == sorted(name[t] for t in by_number["fixed"]) == ["#page", *written[6:]]
+    assert (by_path["classes"], by_path["valid"]) == (by_number["classes"], by_number["valid"]) == (1, 1)
+
+
 # lines -----------------------------------------------------------------------------------------------
 
 
